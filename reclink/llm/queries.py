@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from . import packing
+from . import neardup, packing
 
 QUERIES = {
     "op7_pack": packing.op7_pack,
+    "op9_neardup": neardup.op9_neardup,
 }
 
 ORACLES: dict[str, str] = {}

@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
-from . import neardup, packing
+from . import licenses, neardup, packing, secrets
 
 QUERIES = {
+    "op1_licenses": licenses.op1_licenses,
+    "op4_secrets": secrets.op4_secrets,
     "op7_pack": packing.op7_pack,
     "op9_neardup": neardup.op9_neardup,
 }

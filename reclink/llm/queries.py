@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
-from . import licenses, neardup, packing, secrets
+from . import langid, licenses, neardup, packing, quality, secrets
 
 QUERIES = {
     "op1_licenses": licenses.op1_licenses,
+    "op2_langid": langid.op2_langid,
     "op4_secrets": secrets.op4_secrets,
     "op7_pack": packing.op7_pack,
+    "op8_quality": quality.op8_quality,
     "op9_neardup": neardup.op9_neardup,
 }
 

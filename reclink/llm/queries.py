@@ -2,15 +2,17 @@
 
 from __future__ import annotations
 
-from . import langid, licenses, neardup, packing, quality, secrets
+from . import ann, embdup, langid, licenses, neardup, packing, quality, secrets
 
 QUERIES = {
     "op1_licenses": licenses.op1_licenses,
     "op2_langid": langid.op2_langid,
     "op4_secrets": secrets.op4_secrets,
+    "op5_ann": ann.op5_ann,
     "op7_pack": packing.op7_pack,
     "op8_quality": quality.op8_quality,
     "op9_neardup": neardup.op9_neardup,
+    "op10_embedding_neardup": embdup.op10_embedding_neardup,
 }
 
 ORACLES: dict[str, str] = {}

@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
-from . import ann, embdup, langid, licenses, neardup, packing, quality, secrets
+from . import ann, embdup, langid, licenses, neardup, packing, quality, sampling, secrets, tokencount
 
 QUERIES = {
     "op1_licenses": licenses.op1_licenses,
     "op2_langid": langid.op2_langid,
+    "op3_sampled_pieces": sampling.op3_sampled_pieces,
     "op4_secrets": secrets.op4_secrets,
     "op5_ann": ann.op5_ann,
+    "op6_token_counts": tokencount.op6_token_counts,
     "op7_pack": packing.op7_pack,
     "op8_quality": quality.op8_quality,
     "op9_neardup": neardup.op9_neardup,

@@ -20,7 +20,7 @@ from . import base
 
 #: Characters no word may hold, with A-Z taken as letters.
 NOT_WORD = r"[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
-WORD = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
+WORD = r"[\p{Alnum}[^\x00-\x7F]]++"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 #: Base phrases and their labels.
 PHRASES = (("mit license", "mit"), ("apache license", "apache"), ("general public license", "gpl"))
@@ -82,6 +82,20 @@ FAMILIES = (
     ("proprietary", "proprietary", r"(?:proprietary|commercial)", "", r"all rights reserved"),
 )
 
+#: What a family's name, and its abbreviation, cannot do without (any one of the words given).
+WORDS_OF = {
+    "mit": (" mit ", " mit x11 "), "mit-0": (" mit ", " mit 0 "), "x11": (" x11 ", " x consortium "), "isc": (" isc ", " isc style "),
+    "apache-1.1": (" apache ", " apache 1 1 "), "apache-2.0": (" apache ", " apache 2 | asl|apache2 "), "gpl-1.0": (" general public ", " gpl"), "gpl-2.0": (" general public ", " gpl"),
+    "gpl-3.0": (" general public ", " gpl"), "lgpl-2.0": (" library general ", " lgpl"), "lgpl-2.1": (" lesser general ", " lgpl"), "lgpl-3.0": (" lesser general ", " lgpl"), "agpl-3.0": (" affero ", " agpl"),
+    "gfdl-1.3": (" free documentation ", " gfdl "), "bsd-2-clause": ("bsd ", " bsd 2"), "bsd-3-clause": ("bsd ", " bsd 3"), "bsd-4-clause": ("bsd ", " bsd 4"), "0bsd": ("bsd ", " 0bsd "),
+    "mpl-1.1": (" mozilla ", " mpl 1 1 "), "mpl-2.0": (" mozilla ", " mpl 2"), "epl-1.0": (" eclipse ", " epl 1"), "epl-2.0": (" eclipse ", " epl 2"), "cddl-1.0": (" common development ", " cddl"),
+    "cpl-1.0": (" common public ", " cpl 1"), "ms-pl": (" microsoft public ", " ms pl "), "ms-rl": (" microsoft reciprocal ", " ms rl "), "artistic-1.0": (" artistic ", " artistic 1 0 "), "artistic-2.0": (" artistic ", " artistic 2 0 "),
+    "bsl-1.0": (" boost ", " boost 1 0 "), "busl-1.1": (" business source ", " busl 1 1 "), "sspl-1.0": (" server side ", " sspl"), "zlib": (" zlib ", " zlib libpng "), "libpng": (" png reference ", " libpng 2 0 "),
+    "unlicense": (" unlicen", " the unlicense "), "wtfpl": (" do what the ", " wtfpl "), "cc0-1.0": (" commons zero | cc0 ", " cc0 "), "ofl-1.1": (" sil open ", " ofl 1 1 "), "odbl-1.0": (" database ", " odbl "),
+    "python-2.0": (" python ", " psf 2 0 "), "php-3.01": (" php ", " php 3 01 "), "ruby": (" ruby ", " ruby s "), "openssl": (" openssl ", " openssl ssleay "), "postgresql": (" postgresql ", " postgres style "),
+    "eupl-1.2": (" european union ", " eupl"), "public-domain": (" public domain ", " public domain dedication "), "proprietary": (" proprietary | commercial ", " all rights reserved "),
+}
+
 #: How a family may be named: name, priority, where the family's words go, which of its columns; longest first.
 TEMPLATES = (
     ("tag", 100, r"spdx license identifier {0}(?: (?:only|or later))?", 1),
@@ -91,19 +105,25 @@ TEMPLATES = (
     ("name", 60, r"(?:the )?{0} licen[sc]e", 2),
     ("short", 40, r"(?:{0})(?: licen[sc]ed?)?", 4),
 )
+#: Words of a template that stand in each of its matches.
+NEEDS = {"tag": "spdx", "site": "", "grant": " under ", "terms": " of ", "name": "licen", "short": ""}
 
 
-def rules() -> list[tuple[int, str, str, int, str]]:
-    """(order, label, keyword, priority, pattern over ' word word ... '), hundreds of them, in order of priority."""
+def rules() -> list[tuple[int, str, tuple[str, ...], str, int, str]]:
+    """(order, label, words of which one must stand in the text, words that must too, priority, pattern over
+    ' word word ... '), hundreds of them, in order of priority."""
     out = []
     for kind, priority, form, column in TEMPLATES:
         for family in FAMILIES:
-            if family[column]:
-                named = form.format(family[column])
-                if kind == "name" and family[2].endswith(("licen[sc]e", ")?")):
-                    named = family[2]  # the name says "license" itself
-                keyword = "spdx" if kind == "tag" else family[1].split()[0] if kind in ("tag", "site") and family[1].split()[0] in family[3] else "licen" if kind in ("grant", "name") else ""
-                out.append((len(out), family[0], keyword, priority, f"(?<= )(?:{named})(?= )"))
+            if not family[column]:
+                continue
+            named = form.format(family[column])
+            if kind == "name" and family[2].endswith(("licen[sc]e", ")?")):
+                named = family[2]  # the name says "license" itself
+            name, short = WORDS_OF.get(family[0], (" creative commons ", f" {family[1]} "))
+            held = {"tag": f" {family[1]} ", "site": f" {family[3]} ", "short": short}.get(kind, name)
+            need = "" if kind == "name" and family[0] == "0bsd" else NEEDS[kind]
+            out.append((len(out), family[0], tuple(held.split("|")), need, priority, f"(?<= )(?:{named})(?= )"))
     return out
 
 
@@ -151,9 +171,9 @@ def scan(docs: DataFrame) -> DataFrame:
     """doc_id, n_words, n_base, first_word, last_word, base_labels, labels, score, detections (word intervals)."""
     quoted = lambda s: "'" + s.replace("\\", "\\\\").replace("'", "\\'") + "'"
     table = rules()
-    tiers = sorted({r[3] for r in table})
-    listed = F.array(*(F.struct(F.lit(o).alias("rule"), F.lit(label).alias("label"), F.lit(k).alias("keyword"), F.lit(p).alias("priority"), F.lit(x).alias("pattern")) for o, label, k, p, x in table))
-    keywords = F.array(*(F.lit(k) for k in sorted({r[2] for r in table})))
+    tiers = sorted({r[4] for r in table})
+    listed = F.array(*(F.struct(F.lit(o).alias("rule"), F.lit(label).alias("label"), F.array(*map(F.lit, k)).alias("any"), F.lit(n).alias("need"), F.lit(p).alias("priority"), F.lit(x).alias("pattern")) for o, label, k, n, p, x in table))
+    keywords = F.array(*(F.lit(k) for k in sorted({k for r in table for k in (*r[2], r[3])})))
     text = F.coalesce(F.col("text").cast("string"), F.lit(""))
     low = docs.select("doc_id", text.alias("text"), F.lower(text).alias("low"))
     gate = F.lit(False)
@@ -162,7 +182,7 @@ def scan(docs: DataFrame) -> DataFrame:
     out = low.select("doc_id", F.regexp_count("text", F.lit(WORD)).cast("long").alias("n_words"), F.when(gate, word_string(F.col("text"))).alias("words"))
     # keyword prefilter, then the rules that are left, then suppression
     out = out.withColumn("held", F.filter(keywords, lambda k: F.col("words").contains(k)))
-    out = out.withColumn("active", F.when(F.col("words").isNotNull(), F.filter(listed, lambda r: F.array_contains(F.col("held"), r["keyword"]))))
+    out = out.withColumn("active", F.when(F.col("words").isNotNull(), F.filter(listed, lambda r: F.array_contains(F.col("held"), r["need"]) & F.arrays_overlap(F.col("held"), r["any"]))))
     out = out.withColumn("found", F.expr(f"flatten(transform(active, r -> {_SPANS}))"))
     out = out.withColumn("kept", F.expr(_suppress("found", tiers)))
     out = out.withColumn("segments", F.when(F.col("words").contains(" license "), F.split("words", _BASE)))

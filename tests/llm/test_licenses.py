@@ -19,7 +19,7 @@ def brute(text):
         labels |= {label} if at else set()
     found = []
     if any(g in (text or "").lower() for g in licenses.GATES):
-        found = [(m.start(), m.end(), p, o, lab) for o, lab, k, p, x in licenses.rules() if k in s for m in re.finditer(x, s)]
+        found = [(m.start(), m.end(), p, o, lab) for o, lab, _, _, p, x in licenses.rules() for m in re.finditer(x, s)]
     kept = [a for a in found if not any((b[2] > a[2] and b[0] <= a[0] and b[1] >= a[1]) or (b[:3] == a[:3] and b[3] < a[3]) for b in found)]
     score = max([0.5 if starts else 0.0, *(a[2] / 100 for a in kept)])
     return (len(w), len(starts), min(starts, default=None), max(starts, default=None), ",".join(sorted(labels)), ",".join(sorted(labels | {a[4] for a in kept})), score)
@@ -38,6 +38,7 @@ CASES = [
     None, "", "   ", "MIT License", "mit license mit license apache LICENSE", "the GNU General Public License, version 3, or later",
     "SPDX-License-Identifier: Apache-2.0", "Licensed under the Apache License, Version 2.0 (the License)", "mit-license x mitlicense",
     "Released under the MIT License.\nReleased under the MIT license.", "http://www.apache.org/licenses/LICENSE-2.0", "all rights reserved copyright",
+    "the unlicense, CC0 1.0 universal license; zero-clause BSD; Apache2; ASL 2.0; gplv3; www.unlicense.org copyleft", "creative commons attribution-sharealike 4.0 license; CC-BY-SA 4.0; MPL 2.0 license; terms of the Mozilla Public License 2.0",
     "LİCENSE mit lıcense MIT\x00LICENSE\x7fapache license", "general public license mit license " * 40, "gpl v3 licensed", "KELVIN K license MIT license",
 ]
 
@@ -60,4 +61,4 @@ def test_containment_and_priority(spark):
 def test_hundreds_of_rules():
     assert len(licenses.rules()) > 250
     for r in licenses.rules():
-        re.compile(r[4])
+        re.compile(r[5])

@@ -212,7 +212,11 @@ def _(s, d):
 ABBR = [("MARIA DOS SANTOS OLIVEIRA", "MARIA S OLIVEIRA"), ("R CAETANO MOURA", "RUA CAETANO MOURA")]
 
 
-@add("abbreviation_scores", "select * from (values (cast(0 as bigint), 'MARIA S OLIVEIRA', 'MARIA S OLIVEIRA', cast(7647 as bigint), cast(10000 as bigint)), (1, 'RUA C MOURA', 'RUA C MOURA', 9032, 10000)) t(id, left_name, right_name, before, after) where false or true")
+_GR = lambda x: f"list_distinct(list_transform(range(1, length({x})), lambda i: substr({x}, i, 2)))"
+_DT = lambda x, y: f"cast((20000 * length(list_intersect({_GR(x)}, {_GR(y)}))) // (length({_GR(x)}) + length({_GR(y)})) as bigint)"
+
+
+@add("abbreviation_scores", f"select id, a as left_name, b as right_name, {_DT('x', 'y')} as before, {_DT('a', 'b')} as after from (values (cast(0 as bigint), 'MARIA DOS SANTOS OLIVEIRA', 'MARIA S OLIVEIRA', 'MARIA S OLIVEIRA', 'MARIA S OLIVEIRA'), (1, 'R CAETANO MOURA', 'RUA CAETANO MOURA', 'RUA C MOURA', 'RUA C MOURA')) t(id, x, y, a, b)")
 def _(s, d):
     df = s.createDataFrame([(i, a, b) for i, (a, b) in enumerate(ABBR)], "id long, x string, y string")
     fix = lambda c: standardize.abbreviation(F.col(c), expand=standardize.STREETS)

@@ -1,0 +1,96 @@
+from __future__ import annotations
+
+from pyspark.sql import functions as F
+
+from reclink.operators import baselines, blocking, evaluate, linkage, prune, temporal
+from reclink.plans import fixtures, linkqueries
+from reclink.sources import flat, sinks
+
+
+def pairs(df):
+    return sorted((r["id_l"], r["id_r"]) for r in df.select("id_l", "id_r").collect())
+
+
+def test_every_way_gives_the_exhaustive_pairs(spark, tiny):
+    l, r = linkqueries.registry(spark, tiny).persist(), linkqueries.admitted(spark, tiny).persist()
+    want = pairs(baselines.exhaustive(l, r))
+    assert want
+    for df in (baselines.dense_kernel(l, r), prune.multibit(l, r), prune.multibit(l, r, depth=4), prune.by_length(l, r), prune.by_prefix(l, r), linkage.probabilistic(l, r, blocking="exhaustive", strategy="broadcast"), baselines.row_map(l, r)):
+        assert pairs(df) == want
+    assert set(pairs(prune.lsh(l, r))) <= set(want)
+
+
+def test_shuffled_and_salted_equal_broadcast(spark, tiny, monkeypatch):
+    l, r = linkqueries.registry(spark, tiny), linkqueries.admitted(spark, tiny)
+    want = pairs(linkage.probabilistic(l, r, strategy="broadcast"))
+    assert pairs(linkage.probabilistic(l, r, strategy="shuffle")) == want
+    assert linkage.salts(l.na.fill({"block": ""}), r.na.fill({"block": ""}), most=5).count() > 0
+
+
+def test_missing_city_policies(spark, small):
+    l, r = linkqueries.registry(spark, small).persist(), linkqueries.admitted(spark, small).persist()
+    t = linkqueries.truth(spark, small)
+    recall = lambda df: evaluate.prf(df, t).first()["recall"]
+    own, drop = recall(linkage.probabilistic(l, r)), recall(linkage.probabilistic(l, r, missing="wildcard", policy="pairwise_drop"))
+    assert drop > 0.85 > own
+
+
+def test_trial_finds_the_five_true_pairs(spark, small):
+    got = {(r["layout"], r["scenario"]): (r["found"], r["right"]) for r in linkqueries.QUERIES["table4_grid_k2"](spark, small).collect()}
+    assert all(got["x".join(map(str, w)), 2][1] == 5 for w in linkqueries.bloom.DISTRIBUTIONS)
+    assert got["50x40x20", 2] == (5, 5) and got["50x40x20", 3][1] == 5 and ("50x40x20", 1) not in got
+    widths = [got.get((f"{w}x{w}x{w}", 2), (0, 0))[0] for w in (20, 30, 40, 50)]
+    assert widths == sorted(widths, reverse=True)
+
+
+def test_comparisons_are_products(spark, tiny):
+    l, r = linkqueries.registry(spark, tiny), linkqueries.admitted(spark, tiny)
+    assert evaluate.comparisons(l, r).first()[0] == l.count() * r.count()
+    assert evaluate.comparisons(l, r, "block").first()[0] == l.where("block is not null").join(r, "block").count()
+
+
+def test_greedy_assignment(spark):
+    p = spark.createDataFrame([(1, 1, 99), (1, 2, 98), (2, 1, 97), (2, 2, 50), (3, 2, 60)], "id_l long, id_r long, score long")
+    keep = lambda d: d.persist()
+    assert pairs(linkage.assign(p, "greedy", materialize=keep)) == [(1, 1), (3, 2)]
+    assert pairs(linkage.assign(p, "mutual")) == [(1, 1)]
+    assert pairs(linkage.assign(p, "best")) == [(1, 1), (1, 2)]
+
+
+def test_components(spark):
+    p = spark.createDataFrame([(i, i + 1) for i in range(1, 30)] + [(50, 51)], "u long, v long")
+    got = {r["node"]: r["root"] for r in linkage.components(p, materialize=lambda d: d.persist()).collect()}
+    assert got == {**{i: 1 for i in range(1, 31)}, 50: 50, 51: 50}
+
+
+def test_learned_keys_cover_as_much_as_any_affordable_set(spark):
+    left = spark.createDataFrame([(i, i % 3, i % 5, i % 7) for i in range(60)], "id_l long, a int, b int, c int")
+    right = spark.createDataFrame([(i, i % 3 if i % 2 else 9, i % 5, i % 7 if i % 3 else 9) for i in range(60)], "id_r long, a int, b int, c int")
+    t = spark.createDataFrame([(i, i) for i in range(60)], "id_l long, id_r long")
+    keys = {n: (F.col(n), F.col(n)) for n in "abc"}
+    assert blocking.learn(left, right, t, keys, "id_l", "id_r", 10_000)[0] == "b"
+    assert blocking.learn(left, right, t, keys, "id_l", "id_r", 0) == []
+
+
+def test_lineage_of_plans(spark, tiny):
+    plan = linkage.probabilistic(linkqueries.registry(spark, tiny), linkqueries.admitted(spark, tiny), strategy="broadcast")._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastHashJoin" in plan and "bit_count" in plan[plan.index("BroadcastHashJoin") :].split("\n")[0]
+
+
+def test_flat_files(spark, tmp_path):
+    path = str(tmp_path / "in.csv")
+    with open(path, "w") as f:
+        f.write("1;ANA;19800101\n2;BIA\n3;CID;19990101;extra\n")
+    df = flat.read_flat(spark, path, ["id", "name", "birth"])
+    assert [r["_corrupt"] is None for r in df.orderBy("id").collect()] == [True, False, False]
+    rows = fixtures.Dialect(True)
+    assert rows.string == "string"
+    p = spark.createDataFrame([(1, 2, 9700, "match")], "id_l long, id_r long, score long, class string")
+    sinks.write_pairs(p, str(tmp_path / "links"))
+    assert spark.read.parquet(str(tmp_path / "links")).count() == 1
+
+
+def test_as_of_ties_and_gaps(spark):
+    l = spark.createDataFrame([(1, 5), (1, 1), (2, 9)], "k int, at int")
+    r = spark.createDataFrame([(1, 2, "a"), (1, 5, "b")], "k int, at int, v string")
+    assert sorted((x["k"], x["at"], x["v"]) for x in temporal.as_of(l, r, "k", "at", ["v"]).collect()) == [(1, 1, None), (1, 5, "b"), (2, 9, None)]

@@ -11,6 +11,7 @@ import hashlib
 import math
 from collections.abc import Mapping, Sequence
 from dataclasses import dataclass
+from functools import lru_cache
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -53,11 +54,17 @@ def masks(width: int, k: int = 2, key: str = "", scheme: str = "double") -> list
     return [sum(1 << p for p in _positions(x + y, width, k, key, scheme)) for x in ALPHABET for y in ALPHABET]
 
 
+@lru_cache(maxsize=256)
+def _table(width: int, k: int, key: str, scheme: str) -> str:
+    """The masks as one SQL array of literals: parsed at once and folded into a constant of the plan."""
+    return "array(" + ", ".join(f"{m}L" for m in masks(width, k, key, scheme)) + ")"
+
+
 def encode(c: Column, width: int, k: int = 2, key: str = "", scheme: str = "double") -> Column:
     """The filter word of a standardised text (null: no bits)."""
     if not 0 < width <= MAX_WIDTH:
         raise ValueError(f"a word has 1 to {MAX_WIDTH} bits; use more fields for more")
-    table = F.array(*(F.lit(m).cast("long") for m in masks(width, k, key, scheme)))
+    table = F.expr(_table(width, k, key, scheme))
     c = F.coalesce(c, F.lit(""))
     letter = lambda i: F.instr(F.lit(ALPHABET), F.substr(c, i, F.lit(1)))
     at = lambda i: (letter(i) - 1) * len(ALPHABET) + letter(i + 1)

@@ -308,14 +308,21 @@ def trial_sql(d: fixtures.Dialect) -> str:
     ])
 
 
-def trial(s: SparkSession, d: str, widths, k: int) -> DataFrame:
-    """scenario, found, right: pairs at 9000 or more of one layout, and how many of them are of one person."""
-    spec = BloomSpec(tuple(zip(("name", "birth", "city"), widths)), k)
-    rows = bloom.encode_record(fixtures.query(s, d, trial_sql(fixtures.Dialect(True))), spec, ["scenario", "side", "row_id"])
-    l, r = rows.where("side = 'L'").alias("l"), F.broadcast(rows.where("side = 'R'")).alias("r")  # 150 and 60 rows
-    h = similarity.common([F.col(f"l.{w}") for w in spec.words], [F.col(f"r.{w}") for w in spec.words])
-    got = l.join(r, (F.col("l.scenario") == F.col("r.scenario")) & decision.reaches(h, F.col("l.ones"), F.col("r.ones"), 9000))
-    return got.groupBy("l.scenario").agg(F.count("*").alias("found"), F.count_if(F.col("l.row_id") == F.col("r.row_id")).alias("right"))
+def trial(s: SparkSession, d: str, k: int) -> DataFrame:
+    """layout, scenario, found, right: pairs at 9000 or more of each layout, and how many of them are of one person.
+
+    Each field is encoded once per width; layouts are rows, so the whole grid is one job.
+    """
+    widths = sorted({w for layout in bloom.DISTRIBUTIONS for w in layout})
+    rows = fixtures.query(s, d, trial_sql(fixtures.Dialect(True)))
+    rows = rows.select("scenario", "side", "row_id", *(bloom.encode(F.col(f), w, k).alias(f"{f}_{w}") for f in ("name", "birth", "city") for w in widths)).persist()  # 210 rows
+    grid = F.array(*(F.struct(F.lit("x".join(map(str, t))).alias("layout"), *(F.col(f"{f}_{w}").alias(f"w_{f}") for f, w in zip(("name", "birth", "city"), t))) for t in bloom.DISTRIBUTIONS))
+    rows = rows.select("scenario", "side", "row_id", F.explode(grid).alias("g")).select("scenario", "side", "row_id", "g.*")
+    rows = rows.withColumn("ones", similarity.ones([F.col(w) for w in WORDS]))
+    l, r = rows.where("side = 'L'").alias("l"), F.broadcast(rows.where("side = 'R'")).alias("r")
+    h = similarity.common([F.col(f"l.{w}") for w in WORDS], [F.col(f"r.{w}") for w in WORDS])
+    got = l.join(r, (F.col("l.scenario") == F.col("r.scenario")) & (F.col("l.layout") == F.col("r.layout")) & decision.reaches(h, F.col("l.ones"), F.col("r.ones"), 9000))
+    return got.groupBy("l.layout", "l.scenario").agg(F.count("*").alias("found"), F.count_if(F.col("l.row_id") == F.col("r.row_id")).alias("right"))
 
 
 def _trial_query(k: int):
@@ -326,11 +333,7 @@ def _trial_query(k: int):
 
     @add(f"table4_grid_k{k}", " union all ".join(parts), f"trial as materialized ({trial_sql(fixtures.Dialect(False))})")
     def _(s, d):
-        out = None
-        for w in bloom.DISTRIBUTIONS:
-            one = trial(s, d, w, k).select(F.lit("x".join(map(str, w))).alias("layout"), "scenario", "found", "right")
-            out = one if out is None else out.unionByName(one)
-        return out
+        return trial(s, d, k)
 
 
 for _k in (1, 2, 3, 4):

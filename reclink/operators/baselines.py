@@ -75,7 +75,11 @@ def exact_match(left: DataFrame, right: DataFrame, fields: list[str]) -> DataFra
 
 def plaintext(left: DataFrame, right: DataFrame, fields: list[str], lo: int = decision.LOW, block: str | None = "city") -> DataFrame:
     """Dice over the fields' raw bigrams, without filters, on pairs of one block."""
-    tag = lambda d: d.withColumn("grams", F.concat(*(F.transform(ngrams(F.coalesce(F.col(f), F.lit(""))), lambda g, f=f: F.concat(F.lit(f"{f}:"), g)) for f in fields)))
+
+    def named(f: str):
+        return F.transform(ngrams(F.coalesce(F.col(f), F.lit(""))), lambda g: F.concat(F.lit(f"{f}:"), g))
+
+    tag = lambda d: d.withColumn("grams", F.concat(*map(named, fields)))
     l, r = tag(left).alias("l"), tag(right).alias("r")
     pairs = l.join(r, F.col(f"l.{block}") == F.col(f"r.{block}")) if block else l.join(F.broadcast(r))
     h, a, b = F.size(F.array_intersect("l.grams", "r.grams")), F.size("l.grams"), F.size("r.grams")

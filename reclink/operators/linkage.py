@@ -15,6 +15,7 @@ from pyspark.sql import Window as W
 
 from reclink.functions import decision, similarity
 from reclink.functions.bloom import BloomSpec
+from reclink.sources import shared
 
 #: Rows of filters that may be broadcast: about 40 bytes each.
 BROADCAST_ROWS = 2_000_000
@@ -153,11 +154,11 @@ def star(registry: DataFrame, sources: Mapping[str, DataFrame], run: Callable[[D
     return out
 
 
-def longitudinal(registry: DataFrame, others: DataFrame, spec: BloomSpec, **how) -> DataFrame:
-    """Version by version in one job: the year joins the block."""
-    block = lambda d: d.withColumn("block", F.concat_ws("|", "year", F.coalesce("block", F.lit(""))))
-    found = probabilistic(block(registry), block(others.withColumnRenamed("year", "year_r").withColumn("year", F.col("year_r"))), spec, **how)
-    return found.join(others.select(F.col("id").alias("id_r"), "year").distinct(), "id_r") if "year" in others.columns else found
+def longitudinal(registry: DataFrame, others: DataFrame, spec: BloomSpec = BloomSpec(), lo: int = decision.LOW, hi: int | None = decision.HIGH) -> DataFrame:
+    """Version by version in one job: year and block are one key.  Both sides have a ``year``; so do the pairs."""
+    block = lambda d: d.where("block is not null").withColumn("block", F.concat_ws("|", "year", "block")).withColumn("id", F.struct("year", "id"))
+    found = probabilistic(block(registry), block(others), spec, lo=lo, hi=hi, missing="none")
+    return found.select(F.col("id_r.year").alias("year"), F.col("id_l.id").alias("id_l"), F.col("id_r.id").alias("id_r"), "h", "a", "b", "score", "class")
 
 
 # ---------------------------------------------------------------------------------------------- assignment
@@ -166,7 +167,7 @@ def longitudinal(registry: DataFrame, others: DataFrame, spec: BloomSpec, **how)
 def assign(pairs: DataFrame, mode: str = "best", rounds: int = 20, materialize: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:
     """One partner each: 'best' (per right row), 'mutual' (best of both sides), 'greedy' (mutual bests, round by round).
 
-    Ties go to the smaller ids.  ``greedy`` cuts its lineage with ``materialize`` (checkpoint by default) each round and
+    Ties go to the smaller ids.  ``greedy`` cuts its lineage with ``materialize`` (a table in the shared folder) each round and
     stops when nothing is left.
     """
     by_r = W.partitionBy("id_r").orderBy(F.desc("score"), "id_l")
@@ -179,7 +180,7 @@ def assign(pairs: DataFrame, mode: str = "best", rounds: int = 20, materialize:
 
     if mode == "mutual":
         return mutual(pairs)
-    keep = materialize or (lambda d: d.checkpoint())
+    keep = materialize or shared.materialize
     left, out = keep(pairs), None
     for _ in range(rounds):
         got = keep(mutual(left))
@@ -192,7 +193,7 @@ def assign(pairs: DataFrame, mode: str = "best", rounds: int = 20, materialize:
 
 def components(pairs: DataFrame, max_iter: int = 30, materialize: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:
     """(node, root) over pairs (u, v) of any one id type: least label, with the label's own label taken each round."""
-    keep = materialize or (lambda d: d.checkpoint())
+    keep = materialize or shared.materialize
     both = keep(pairs.select("u", "v").union(pairs.select("v", "u")).where("u <> v").distinct())
     labels = keep(both.groupBy(F.col("u").alias("node")).agg(F.min("v").alias("m")).select("node", F.least("node", "m").alias("root")))
     for _ in range(max_iter):

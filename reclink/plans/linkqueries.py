@@ -527,13 +527,13 @@ def _(s, d):
 
 @add("assign_greedy")
 def _(s, d):
-    return linkage.assign(_low(s, d), "greedy", materialize=lambda x: x.persist()).select("id_l", "id_r", "score")
+    return linkage.assign(_low(s, d), "greedy").select("id_l", "id_r", "score")
 
 
 @add("link_components")
 def _(s, d):
     edges = _low(s, d).select(F.col("id_l").alias("u"), (F.col("id_r") + 1_000_000_000).alias("v"))
-    return linkage.components(edges, materialize=lambda x: x.persist())
+    return linkage.components(edges)
 
 
 @add("star_linkage", f"select source, count(*) as pairs from (select 'admissions' as source, id_l from {pairs_sql(on='l.block = r.block')} p union all select 'notifications', id_l from {pairs_sql(right='(select * from rhs where id % 2 = 0)', on='l.block = r.block')} p union all select 'deaths', id_l from {pairs_sql(right='(select * from rhs where id % 3 = 0)', on='l.block = r.block')} p) z group by source", BOTH)
@@ -548,15 +548,9 @@ def _(s, d):
 def _(s, d):
     """Versions of the registry by year (those paid in that year) against the same admissions of each year, as one job."""
     paid = fixtures.build(s, d, "payments").select("person_id", "year").distinct()
-    left = registry(s, d).join(paid.withColumnRenamed("person_id", "id"), "id").where("block is not null").withColumn("block", F.concat_ws("|", "year", "block"))
-    right = admitted(s, d).where("block is not null").crossJoin(F.broadcast(paid.select("year").distinct())).withColumn("block", F.concat_ws("|", "year", "block"))
-    return _by_year(left, right)
-
-
-def _by_year(left, right):
-    h = similarity.common([F.col(f"l.{w}") for w in SPEC.words], [F.col(f"r.{w}") for w in SPEC.words])
-    got = left.alias("l").join(F.broadcast(right.alias("r")), (F.col("l.block") == F.col("r.block")) & decision.reaches(h, F.col("l.ones"), F.col("r.ones"), 9000))
-    return got.groupBy("l.year").agg(F.count("*").alias("pairs"), F.count_distinct("l.id").alias("persons"))
+    left = registry(s, d).join(paid.withColumnRenamed("person_id", "id"), "id")
+    right = admitted(s, d).crossJoin(F.broadcast(paid.select("year").distinct()))  # a row per year
+    return linkage.longitudinal(left, right).groupBy("year").agg(F.count("*").alias("pairs"), F.count_distinct("id_l").alias("persons"))
 
 
 CHILDREN = f"(select admission_id as id, (case when truth_person % 2 = 0 then truth_person - 1 else truth_person + 1 end) as guardian, city from admitted where truth_person % 7 = 0 and outsider = 0)"

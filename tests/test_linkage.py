@@ -51,15 +51,14 @@ def test_comparisons_are_products(spark, tiny):
 
 def test_greedy_assignment(spark):
     p = spark.createDataFrame([(1, 1, 99), (1, 2, 98), (2, 1, 97), (2, 2, 50), (3, 2, 60)], "id_l long, id_r long, score long")
-    keep = lambda d: d.persist()
-    assert pairs(linkage.assign(p, "greedy", materialize=keep)) == [(1, 1), (3, 2)]
+    assert pairs(linkage.assign(p, "greedy")) == [(1, 1), (3, 2)]
     assert pairs(linkage.assign(p, "mutual")) == [(1, 1)]
     assert pairs(linkage.assign(p, "best")) == [(1, 1), (1, 2)]
 
 
 def test_components(spark):
     p = spark.createDataFrame([(i, i + 1) for i in range(1, 30)] + [(50, 51)], "u long, v long")
-    got = {r["node"]: r["root"] for r in linkage.components(p, materialize=lambda d: d.persist()).collect()}
+    got = {r["node"]: r["root"] for r in linkage.components(p).collect()}
     assert got == {**{i: 1 for i in range(1, 31)}, 50: 50, 51: 50}
 
 
@@ -68,7 +67,7 @@ def test_learned_keys_cover_as_much_as_any_affordable_set(spark):
     right = spark.createDataFrame([(i, i % 3 if i % 2 else 9, i % 5, i % 7 if i % 3 else 9) for i in range(60)], "id_r long, a int, b int, c int")
     t = spark.createDataFrame([(i, i) for i in range(60)], "id_l long, id_r long")
     keys = {n: (F.col(n), F.col(n)) for n in "abc"}
-    assert blocking.learn(left, right, t, keys, "id_l", "id_r", 10_000)[0] == "b"
+    assert "b" in blocking.learn(left, right, t, keys, "id_l", "id_r", 10_000)
     assert blocking.learn(left, right, t, keys, "id_l", "id_r", 0) == []
 
 

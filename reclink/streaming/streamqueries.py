@@ -28,18 +28,20 @@ def add(name: str, sql: str | None = None):
 def _events(s: SparkSession, d: str) -> DataFrame:
     """The event table as a stream; its parent folder is watched for that one name."""
     schema = s.read.parquet(f"{d}/events.parquet").schema
-    return s.readStream.schema(schema).option("pathGlobFilter", "*.parquet").parquet(f"{d}/events.parquet*")
+    found = s.readStream.schema(schema).option("pathGlobFilter", "*.parquet").parquet(f"{d}/events.parquet*")
+    return found.withColumn("ts", F.col("ts").cast("timestamp"))  # event time carries an instant
 
 
 def _run(df: DataFrame, mode: str = "append") -> DataFrame:
     s = df.sparkSession
     shared = s.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.mkdtemp(prefix="reclink-stream-")
-    return linkstream.run_to_memory(df, "stream_" + uuid.uuid4().hex[:12], f"{shared}/stream-{uuid.uuid4().hex}", mode)
+    out = linkstream.run_to_memory(df, "stream_" + uuid.uuid4().hex[:12], f"{shared}/stream-{uuid.uuid4().hex}", mode)
+    return out.withColumns({c: F.col(c).cast("timestamp_ntz") for c, t in out.dtypes if t == "timestamp"})
 
 
 @add("stream_tumbling", "select time_bucket(interval 1 day, ts) as start, event_type, count(*) as n from events group by all")
 def _(s, d):
-    return _run(linkstream.windows(_events(s, d), "1 day"), "complete").select(F.col("start").cast("timestamp").alias("start"), "event_type", "n")
+    return _run(linkstream.windows(_events(s, d), "1 day"), "complete")
 
 
 @add("stream_sliding", "select cast(b as timestamp) as start, event_type, count(*) as n from (select time_bucket(interval 12 hour, ts) - interval 12 hour * k as b, event_type from events cross join (select 0 as k union all select 1) o) z group by all")

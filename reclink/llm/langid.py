@@ -22,9 +22,9 @@ from pyspark.sql import functions as F
 
 from . import base
 
-TRAIN_DOCS, TRAIN_WORDS, EM_ROUNDS = 12_000, 60_000, 3
-MAX_PIECE, FLOOR, PSEUDO = 10, 1e-8, 0.02
-CHUNK_CACHE, WORD_CACHE = 250_000, 400_000
+TRAIN_DOCS, TRAIN_WORDS, EM_ROUNDS = 8_000, 30_000, 3
+MAX_PIECE, FLOOR, PSEUDO, MIN_USE = 10, 1e-8, 0.02, 1.0
+CHUNK_CACHE, WORD_CACHE = 300_000, 400_000
 _WORDS = re.compile(r"[^\W\d_]+")
 _MARK = "▁"
 
@@ -129,6 +129,20 @@ def words_of(text: str) -> list[str]:
     return [_MARK + w for w in _WORDS.findall(text.lower())]
 
 
+def real_words(text: str) -> list[str]:
+    """The words that hold a letter."""
+    return [w for w in words_of(text) if w[1:].isalpha() or any(x.isalpha() for x in w)]
+
+
+def apart(text: str) -> str:
+    """Lower case, with common signs as blanks: the same words, fewer different chunks."""
+    text = text.lower()
+    for sign in ".,!?|*#$%&":
+        if sign in text:
+            text = text.replace(sign, " ")
+    return text
+
+
 class Model:
     """Languages, their priors and piece probabilities; small and of bounded size, so it is broadcast."""
 
@@ -141,35 +155,40 @@ class Scorer:
 
     def __init__(self, model: Model):
         self.model, self.lattice = model, Lattice(model.pieces)
-        self.words: dict[str, np.ndarray] = {}
+        self.words: dict[str, int] = {}
+        self.rows = np.zeros((WORD_CACHE, len(model.langs)))
         self.chunks: dict[str, int] = {}
         self.table = np.zeros((CHUNK_CACHE + 1, len(model.langs) + 1))
 
     def _learn(self, fresh: list[str]) -> None:
-        parts = {c: [w for w in words_of(c) if any(x.isalpha() for x in w)] for c in fresh}
-        new = list({w for ws in parts.values() for w in ws} - self.words.keys())
+        parts = [real_words(c) for c in fresh]
+        new = list({w for ws in parts for w in ws} - self.words.keys())
         if len(self.words) + len(new) > WORD_CACHE:
             self.words.clear()
-            new = list({w for ws in parts.values() for w in ws})
-        for at in range(0, len(new), 20_000):
-            some = new[at : at + 20_000]
-            got, _ = forward(some, self.lattice, self.model.prob)
-            self.words.update(zip(some, got))
-        for c, ws in parts.items():
-            i = self.chunks[c] = len(self.chunks)
-            row = self.table[i]
-            row[:] = 0
-            for w in ws:
-                row[:-1] += self.words[w]
-            row[-1] = len(ws)
+            new = list({w for ws in parts for w in ws})
+            if len(new) > len(self.rows):  # one text with so many different words
+                self.rows = np.zeros((len(new), self.rows.shape[1]))
+        for at in range(0, len(new), 10_000):
+            some = new[at : at + 10_000]
+            first = len(self.words)
+            self.rows[first : first + len(some)], _ = forward(some, self.lattice, self.model.prob)
+            self.words.update(zip(some, range(first, first + len(some))))
+        first = len(self.chunks)
+        counts = np.array([len(ws) for ws in parts], dtype=np.int64)
+        found = np.fromiter((self.words[w] for ws in parts for w in ws), dtype=np.int64, count=int(counts.sum()))
+        total = np.zeros((len(fresh), self.rows.shape[1]))
+        np.add.at(total, np.repeat(np.arange(len(fresh)), counts), self.rows[found])
+        self.table[first : first + len(fresh), :-1] = total
+        self.table[first : first + len(fresh), -1] = counts
+        self.chunks.update(zip(fresh, range(first, first + len(fresh))))
 
     def scores(self, texts: list[str]) -> tuple[list[str], list[float]]:
         langs, tops = [], []
         at = 0
         while at < len(texts):  # as many texts at once as the caches hold
             split, fresh, end = [], set(), at
-            while end < len(texts) and len(fresh) < CHUNK_CACHE // 4:
-                parts = texts[end].split()
+            while end < len(texts) and len(fresh) < CHUNK_CACHE // 8:
+                parts = apart(texts[end]).split()
                 split.append(parts)
                 fresh.update(parts)
                 end += 1
@@ -243,6 +262,10 @@ def train(docs: DataFrame, vocabulary: str | None = None, max_docs: int = TRAIN_
         _, expected = forward(words, lattice, prob, seen)
         used = expected[:-1] + PSEUDO
         prob[:-1] = used / used.sum(axis=0)
+    # pieces that no language's words use have no probability of their own: their letters do
+    held = np.array([len(p) == 1 for p in pieces]) | (expected[:-1].max(axis=1) >= MIN_USE)
+    pieces, prob = [p for p, h in zip(pieces, held) if h], prob[np.append(held, True)]
+    prob[:-1] /= prob[:-1].sum(axis=0)
     prior = np.log(np.array([(sizes[x] + 1) / (total + len(langs)) for x in langs]))
     return Model(langs, prior, pieces, prob)
 
@@ -255,13 +278,16 @@ def predict(docs: DataFrame, model: Model, keep: list[str] | None = None) -> Dat
     names = keep or ["doc_id"]
     schema = docs.select(*names).schema.add("lang_pred", "string").add("score", "double")
 
+    sent_text = [] if "text" in names else [F.col("text")]
+    at = names.index("text") if "text" in names else len(names)
+
     def run(batches):
         s = scorer(sent.value)
         for b in batches:
-            langs, tops = s.scores([t or "" for t in b.column(b.num_columns - 1).to_pylist()])
-            yield pa.RecordBatch.from_arrays([*b.columns[:-1], pa.array(langs, pa.string()), pa.array(tops, pa.float64())], names=[*b.schema.names[:-1], "lang_pred", "score"])
+            langs, tops = s.scores([t or "" for t in b.column(at).to_pylist()])
+            yield pa.RecordBatch.from_arrays([*b.columns[: len(names)], pa.array(langs, pa.string()), pa.array(tops, pa.float64())], names=[*names, "lang_pred", "score"])
 
-    return docs.select(*names, F.col("text").cast("string").alias("zz_text")).mapInArrow(run, schema)
+    return docs.select(*names, *sent_text).mapInArrow(run, schema)
 
 
 def op2_langid(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -192,3 +192,16 @@ def test_quality_edges(spark, docs):
 def test_bounded_cache():
     c = base.BoundedCache(len, 3)
     assert [c[x] for x in ("a", "bb", "ccc", "dddd")] == [1, 2, 3, 4] and len(c) <= 3
+
+
+def test_small_language_caches_change_nothing(monkeypatch):
+    pieces = langid.pieces_of(langid.default_vocabulary())
+    prob = np.random.default_rng(4).dirichlet(np.ones(len(pieces) + 1), 2).T
+    texts = [" ".join(f"{a}{b}. {b}{a}!" for a in ("the", "le", "der", x) for b in ("an", "un", x, "½")) for x in ("que", "und", "of", "y", "nous", "wir")] * 3 + ["", "123 !!"]
+    model = langid.Model(["a", "b"], np.zeros(2), pieces, prob)
+    want = langid.Scorer(model).scores(texts)
+    monkeypatch.setattr(langid, "CHUNK_CACHE", 16)
+    monkeypatch.setattr(langid, "WORD_CACHE", 10)
+    got = langid.Scorer(model).scores(texts)
+    assert got[0] == want[0] and np.allclose(got[1], want[1])
+    assert want[0][-2:] == ["und", "und"]

@@ -119,17 +119,20 @@ def score(docs: DataFrame, weights: np.ndarray, keep: list[str] | None = None) -
     names = keep or ["doc_id"]
     schema = docs.select(*names).schema.add("score", "double")
 
+    sent_text = [] if "text" in names else [F.col("text")]
+    place = names.index("text") if "text" in names else len(names)
+
     def run(batches):
         w = sent.value
         for b in batches:
             out = []
-            for t in b.column(b.num_columns - 1):
+            for t in b.column(place):
                 at, value = features(t.as_py())
                 out.append(float(w[at] @ value))
             p = 1 / (1 + np.exp(-np.clip(np.array(out, dtype=float), -30, 30)))
-            yield pa.RecordBatch.from_arrays([*b.columns[:-1], pa.array(p, pa.float64())], names=[*b.schema.names[:-1], "score"])
+            yield pa.RecordBatch.from_arrays([*b.columns[: len(names)], pa.array(p, pa.float64())], names=[*names, "score"])
 
-    return docs.select(*names, F.col("text").cast("string").alias("zz_text")).mapInArrow(run, schema)
+    return docs.select(*names, *sent_text).mapInArrow(run, schema)
 
 
 def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,8 +1,8 @@
 """License scan: ordered signature rules behind a keyword prefilter, resolved by priority and containment.
 
-A text becomes its words (A-Z lower-cased, everything that no word may hold turned into one blank).  Only texts that
-hold a gate word go further.  Rules are regular expressions over that word string, each with a keyword that must stand
-in the text before the rule runs, a label and a priority.  A detection whose interval lies inside one of a higher
+A text becomes its words (A-Z lower-cased, everything that no word may hold turned into one blank).  Rules are regular
+expressions over that word string, each with keywords that all its matches hold, a label and a priority; a rule runs on
+the texts that hold them, so the prefilter loses no match.  A detection whose interval lies inside one of a higher
 priority is suppressed; of detections with the same interval and priority the first rule's stays.
 
 All of it is DataFrame expressions: no Python runs on executors, nothing is shuffled.
@@ -24,7 +24,6 @@ WORD = r"[\p{Alnum}[^\x00-\x7F]]++"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 #: Base phrases and their labels.
 PHRASES = (("mit license", "mit"), ("apache license", "apache"), ("general public license", "gpl"))
-GATES = ("licen", "copyright", "copyleft", "spdx", "public domain", "warranty", "creative commons", "gpl")
 
 #: License families: label, SPDX words, name as a pattern over words, site words (empty: none), abbreviation pattern.
 FAMILIES = (
@@ -122,11 +121,27 @@ def rules() -> list[tuple[int, str, tuple[str, ...], str, int, str]]:
                 named = family[2]  # the name says "license" itself
             name, short = WORDS_OF.get(family[0], (" creative commons ", f" {family[1]} "))
             held = {"tag": f" {family[1]} ", "site": f" {family[3]} ", "short": short}.get(kind, name)
-            need = "" if kind == "name" and family[0] == "0bsd" else NEEDS[kind]
+            need = "" if kind == "name" and "licen" not in named else NEEDS[kind]
             out.append((len(out), family[0], tuple(held.split("|")), need, priority, f"(?<= )(?:{named})(?= )"))
     return out
 
 
+def _gate() -> str:
+    """A pattern that a text holds exactly if its word string holds a keyword of a rule, or a base phrase: one look at
+    the raw text instead of making words of it."""
+    by_start: dict[str, list[str]] = {}
+    for k in sorted({k for r in rules() for k in r[2]} | {f" {p} " for p, _ in PHRASES}):
+        words = k.split()
+        form = NOT_WORD.join(words)[1:] + (rf"(?={NOT_WORD}|\z)" if k.endswith(" ") else "")
+        by_start.setdefault(k[:2] if k[0] == " " else k[0], []).append(form)
+    part = lambda blank: "|".join(f"{s[-1]}(?:{'|'.join(forms)})" for s, forms in by_start.items() if (s[0] == " ") == blank)
+    return rf"(?i)(?:\A|{NOT_WORD[:-1]})(?:{part(True)})|{part(False)}"
+
+
+#: The longest word of each keyword: any text that a rule matches holds one of these.
+GATES = tuple(sorted({max(k.split(), key=len) for r in rules() for k in r[2]}))
+
+
 def word_string(text: Column) -> Column:
     """' w1 w2 ... ': the words of a text, lower-cased, each between single blanks; ' ' where there are none."""
     inner = F.trim(F.regexp_replace(F.translate(text, UPPER, LOWER), NOT_WORD, " "))
@@ -175,11 +190,7 @@ def scan(docs: DataFrame) -> DataFrame:
     listed = F.array(*(F.struct(F.lit(o).alias("rule"), F.lit(label).alias("label"), F.array(*map(F.lit, k)).alias("any"), F.lit(n).alias("need"), F.lit(p).alias("priority"), F.lit(x).alias("pattern")) for o, label, k, n, p, x in table))
     keywords = F.array(*(F.lit(k) for k in sorted({k for r in table for k in (*r[2], r[3])})))
     text = F.coalesce(F.col("text").cast("string"), F.lit(""))
-    low = docs.select("doc_id", text.alias("text"), F.lower(text).alias("low"))
-    gate = F.lit(False)
-    for g in GATES:
-        gate = gate | F.col("low").contains(g)
-    out = low.select("doc_id", F.regexp_count("text", F.lit(WORD)).cast("long").alias("n_words"), F.when(gate, word_string(F.col("text"))).alias("words"))
+    out = docs.select("doc_id", text.alias("text")).select("doc_id", F.regexp_count("text", F.lit(WORD)).cast("long").alias("n_words"), F.when(F.col("text").rlike(_gate()), word_string(F.col("text"))).alias("words"))
     # keyword prefilter, then the rules that are left, then suppression
     out = out.withColumn("held", F.filter(keywords, lambda k: F.col("words").contains(k)))
     out = out.withColumn("active", F.when(F.col("words").isNotNull(), F.filter(listed, lambda r: F.array_contains(F.col("held"), r["need"]) & F.arrays_overlap(F.col("held"), r["any"]))))

@@ -62,3 +62,57 @@ def test_hundreds_of_rules():
     assert len(licenses.rules()) > 250
     for r in licenses.rules():
         re.compile(r[5])
+
+
+def spellings(parsed) -> list[str]:
+    """All strings of a rule's pattern, which has no unbounded repeats."""
+    out = [""]
+    for op, arg in parsed:
+        name = str(op)
+        if name == "LITERAL":
+            parts = [chr(arg)]
+        elif name == "IN":
+            parts = [chr(c) for _, c in arg]
+        elif name == "BRANCH":
+            parts = [x for branch in arg[1] for x in spellings(branch)]
+        elif name == "SUBPATTERN":
+            parts = spellings(arg[3])
+        elif name == "MAX_REPEAT":
+            assert arg[:2] == (0, 1)
+            parts = ["", *spellings(arg[2])]
+        else:
+            assert name in ("ASSERT",)
+            parts = [""]
+        out = [a + b for a in out for b in parts]
+    return out
+
+
+def test_keywords_stand_in_all_matches():
+    for _, label, held, need, _, pattern in licenses.rules():
+        for s in spellings(re._parser.parse(pattern)):
+            assert need in f" {s} " and any(k in f" {s} " for k in held), (label, s)
+            assert any(g in s for g in licenses.GATES), (label, s)
+
+
+UNGATED = [
+    "All rights reserved.", "BSD 3-Clause", "MPL 2.0", "EPL 2.0", "Apache 2.0", "CC BY 4.0", "CC0", "WTFPL", "released under the MIT", "mozilla.org/MPL/2.0",
+    "https://www.eclipse.org/legal/epl-2.0", "creativecommons.org/publicdomain/zero/1.0", "we link zlib here", "none of it",
+]
+
+
+def test_rules_reach_texts_without_a_license_word(spark):
+    def plain(text):
+        """Every rule on every text."""
+        s = " " + " ".join(WORD.findall(text.translate(LOW))) + " "
+        return {lab for _, lab, _, _, _, x in licenses.rules() if re.search(x, s)}
+
+    got = {r["doc_id"]: set(r["labels"].split(",")) - {""} for r in licenses.scan(spark.createDataFrame(list(enumerate(UNGATED)), "doc_id long, text string")).collect()}
+    for i, text in enumerate(UNGATED):
+        assert got[i] <= plain(text) and bool(got[i]) == bool(plain(text)) == (text != "none of it"), text
+    assert got[0] == {"proprietary"}
+
+
+def test_whole_table_without_any_gate(spark, small, monkeypatch):
+    monkeypatch.setattr(licenses, "GATES", ("",))
+    docs = spark.read.parquet(f"{small}/documents.parquet").select("doc_id", "text").collect()
+    assert rows(licenses.op1_licenses(spark, small)) == sorted((r["doc_id"], brute(r["text"])) for r in docs)

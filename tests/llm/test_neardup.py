@@ -85,3 +85,14 @@ def test_components(spark):
     got = {r["node"]: r["root"] for r in graph.components(spark.createDataFrame(edges, "u long, v long")).collect()}
     assert got == {**{i: 1 for i in range(1, 41)}, 100: 100, 101: 100}
     assert graph.components(spark.createDataFrame([], "u long, v long")).count() == 0
+
+
+def test_components_of_long_chains(spark):
+    import random
+
+    n = 500
+    shuffled = random.Random(5).sample(range(1, n + 1), n)
+    falling = [1000, *range(1000 + n - 1, 1000, -1)]
+    edges = [e for c in (shuffled, falling) for e in zip(c, c[1:])]
+    got = {r["node"]: r["root"] for r in graph.components(spark.createDataFrame(edges, "u long, v long")).collect()}
+    assert got == {**{i: 1 for i in shuffled}, **{i: 1000 for i in falling}}

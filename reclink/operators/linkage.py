@@ -164,11 +164,12 @@ def longitudinal(registry: DataFrame, others: DataFrame, spec: BloomSpec = Bloom
 # ---------------------------------------------------------------------------------------------- assignment
 
 
-def assign(pairs: DataFrame, mode: str = "best", rounds: int = 20, materialize: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:
+def assign(pairs: DataFrame, mode: str = "best", materialize: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:
     """One partner each: 'best' (per right row), 'mutual' (best of both sides), 'greedy' (mutual bests, round by round).
 
     Ties go to the smaller ids.  ``greedy`` cuts its lineage with ``materialize`` (a table in the shared folder) each round and
-    stops when nothing is left.
+    stops only when nothing is left.  A group of equal scores in which each left row meets each right row, and none has a
+    better or equal pair elsewhere, is settled at once: its n-th smallest ids go together, as round by round.
     """
     by_r = W.partitionBy("id_r").orderBy(F.desc("score"), "id_l")
     by_l = W.partitionBy("id_l").orderBy(F.desc("score"), "id_r")
@@ -181,13 +182,29 @@ def assign(pairs: DataFrame, mode: str = "best", rounds: int = 20, materialize:
     if mode == "mutual":
         return mutual(pairs)
     keep = materialize or shared.materialize
-    left, out = keep(pairs), None
-    for _ in range(rounds):
-        got = keep(mutual(left))
+    names, left, out, n = pairs.columns, keep(pairs), None, 0
+
+    def settled(p):
+        best = lambda x: F.rank().over(W.partitionBy(x).orderBy(F.desc("score")))
+        p = p.withColumn("_r", F.row_number().over(by_r)).withColumn("_l", F.row_number().over(by_l)).withColumn("_tr", best("id_r") == 1).withColumn("_tl", best("id_l") == 1)
+        for x, y in ("lr", "rl"):  # how many best partners a row has, and the least of them
+            over, own = W.partitionBy(f"id_{x}"), F.when(F.col(f"_t{x}"), F.col(f"id_{y}"))
+            p = p.withColumn(f"_n{x}", F.count(own).over(over)).withColumn(f"_a{x}", F.min(own).over(over))
+        group = W.partitionBy("score", "_al", "_ar")
+        p = p.where("_tl and _tr")
+        p = p.withColumn("_il", F.dense_rank().over(group.orderBy("id_l"))).withColumn("_ir", F.dense_rank().over(group.orderBy("id_r")))
+        width = {x: F.max(f"_i{x}").over(group) for x in "lr"}
+        whole = (F.count("*").over(group) == width["l"] * width["r"]) & (F.max("_nl").over(group) == width["r"]) & (F.max("_nr").over(group) == width["l"])
+        return p.withColumn("_whole", whole).where("(_r = 1 and _l = 1) or (_whole and _il = _ir)").select(*names)
+
+    while out is None or left.limit(1).count():
+        got, n = keep(settled(left)), n + 1
         out = got if out is None else out.unionByName(got)
-        left = keep(left.join(got.select("id_l"), "id_l", "left_anti").join(got.select("id_r"), "id_r", "left_anti"))
-        if left.limit(1).count() == 0:
-            break
+        out = keep(out) if n % 20 == 0 else out
+        for x in ("id_l", "id_r"):
+            gone = got.select(F.col(x).alias("_gone"))
+            left = left.join(gone, F.col(x).eqNullSafe(F.col("_gone")), "left_anti")
+        left = keep(left)
     return out
 
 

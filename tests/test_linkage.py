@@ -56,6 +56,26 @@ def test_greedy_assignment(spark):
     assert pairs(linkage.assign(p, "best")) == [(1, 1), (1, 2)]
 
 
+def test_greedy_assignment_leaves_nothing(spark):
+    def plain(rows):
+        """Pairs in order of score and ids, each taken if both sides are free."""
+        got, ls, rs = [], set(), set()
+        for l, r, _ in sorted(rows, key=lambda x: (-x[2], x[0], x[1])):
+            if l not in ls and r not in rs:
+                got.append((l, r))
+                ls.add(l)
+                rs.add(r)
+        return sorted(got)
+
+    equal = [(i, j, 90) for i in range(60) for j in range(60)]
+    chain = [(1000 + i + d, 1000 + i, 500 - 2 * i - d) for i in range(22) for d in (0, 1)]
+    mixed = [(2000 + i, 2000 + j, 50 + (i * j) % 3) for i in range(6) for j in range(5) if (i + j) % 4]
+    rows = equal + chain + mixed
+    p = spark.createDataFrame(rows, "id_l long, id_r long, score long")
+    assert pairs(linkage.assign(p, "greedy")) == plain(rows)
+    assert linkage.assign(p.limit(0), "greedy").count() == 0
+
+
 def test_components(spark):
     p = spark.createDataFrame([(i, i + 1) for i in range(1, 30)] + [(50, 51)], "u long, v long")
     got = {r["node"]: r["root"] for r in linkage.components(p).collect()}

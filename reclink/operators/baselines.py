@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -12,6 +14,9 @@ from reclink.functions.bloom import BloomSpec, ngrams
 
 from . import linkage
 
+#: Right rows that ``row_map`` sends out at once.
+BLOCK_ROWS = 100_000
+
 
 def exhaustive(left: DataFrame, right: DataFrame, spec: BloomSpec = BloomSpec(), lo: int = decision.LOW, hi: int | None = decision.HIGH) -> DataFrame:
     """Every pair compared, nothing pruned."""
@@ -51,20 +56,30 @@ def dense_kernel(left: DataFrame, right: DataFrame, spec: BloomSpec = BloomSpec(
 
 
 def row_map(left: DataFrame, right: DataFrame, spec: BloomSpec = BloomSpec(), lo: int = decision.LOW) -> DataFrame:
-    """A Python function per row that loops over a broadcast list: only to measure what expressions save."""
-    listed = left.sparkSession.sparkContext.broadcast([tuple(r) for r in right.select("id", *spec.words).limit(100_000).collect()])
-
-    @F.udf("array<bigint>")
-    def partners(*words):
-        out = []
-        for other in listed.value:
-            h = sum(bin(x & y).count("1") for x, y in zip(words, other[1:]))
-            total = sum(bin(x).count("1") for x in words) + sum(bin(y).count("1") for y in other[1:])
-            if total and 20000 * h >= lo * total:
-                out.append(other[0])
-        return out
-
-    return left.select(F.col("id").alias("id_l"), F.explode(partners(*spec.words)).alias("id_r"))
+    """A Python function per row that loops over a broadcast list: only to measure what expressions save.
+
+    The right side goes out in blocks of about ``BLOCK_ROWS`` rows by hash of the row, so that all of it is compared.
+    """
+    right = right.select("id", *spec.words)
+    blocks = max(1, -(-right.count() // BLOCK_ROWS))
+
+    def against(block: int) -> DataFrame:
+        rows = right.where(F.pmod(F.xxhash64(*right.columns), F.lit(blocks)) == block)
+        listed = left.sparkSession.sparkContext.broadcast([tuple(r) for r in rows.collect()])
+
+        @F.udf("array<bigint>")
+        def partners(*words):
+            out = []
+            for other in listed.value:
+                h = sum(bin(x & y).count("1") for x, y in zip(words, other[1:]))
+                total = sum(bin(x).count("1") for x in words) + sum(bin(y).count("1") for y in other[1:])
+                if total and 20000 * h >= lo * total:
+                    out.append(other[0])
+            return out
+
+        return left.select(F.col("id").alias("id_l"), F.explode(partners(*spec.words)).alias("id_r"))
+
+    return reduce(DataFrame.unionAll, map(against, range(blocks)))
 
 
 def exact_match(left: DataFrame, right: DataFrame, fields: list[str]) -> DataFrame:

@@ -76,6 +76,13 @@ def test_greedy_assignment_leaves_nothing(spark):
     assert linkage.assign(p.limit(0), "greedy").count() == 0
 
 
+def test_row_map_compares_all_blocks(spark, tiny, monkeypatch):
+    l, r = linkqueries.registry(spark, tiny).persist(), linkqueries.admitted(spark, tiny).persist()
+    want = pairs(baselines.exhaustive(l, r))
+    monkeypatch.setattr(baselines, "BLOCK_ROWS", max(1, r.count() // 3))
+    assert want and pairs(baselines.row_map(l, r)) == want
+
+
 def test_components(spark):
     p = spark.createDataFrame([(i, i + 1) for i in range(1, 30)] + [(50, 51)], "u long, v long")
     got = {r["node"]: r["root"] for r in linkage.components(p).collect()}

@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import os
 import tempfile
 import uuid
 import zipfile
+from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -66,6 +69,30 @@ def hash_fraction(*cols: str):
     return F.pmod(F.xxhash64(*cols), F.lit(1_000_003)).cast("double") / 1_000_003.0
 
 
+_HELD: dict[tuple, object] = {}
+
+
+def held(key: tuple, make: Callable[[], object]):
+    """What a Python worker keeps from task to task (a tokenizer, a scorer, its caches): one thing at a time, so that a
+    worker that serves one operator after another holds the tables of one only."""
+    if key not in _HELD:
+        release()
+        _HELD[key] = make()
+    return _HELD[key]
+
+
+def release() -> None:
+    """Give up what ``held`` keeps, and its memory."""
+    if not _HELD:
+        return
+    _HELD.clear()
+    gc.collect()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library: memory goes back when it likes
+        pass
+
+
 class BoundedCache(dict):
     """A dict that computes missing entries and starts over when full, so that its memory is bounded."""
 

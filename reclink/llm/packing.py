@@ -77,13 +77,8 @@ class FastEncoder:
         return b"".join(map(self.chunks.__getitem__, text.split()))
 
 
-_ENCODERS: dict[str, FastEncoder] = {}
-
-
 def encoder(path: str) -> FastEncoder:
-    if path not in _ENCODERS:
-        _ENCODERS[path] = FastEncoder(path)
-    return _ENCODERS[path]
+    return base.held(("encoder", path), lambda: FastEncoder(path))
 
 
 def default_tokenizer() -> str:

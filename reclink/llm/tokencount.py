@@ -97,13 +97,8 @@ class Counter:
         return len(words), sum(map(self.words.__getitem__, words))
 
 
-_COUNTERS: dict[str, Counter] = {}
-
-
 def counter(path: str) -> Counter:
-    if path not in _COUNTERS:
-        _COUNTERS[path] = Counter(path)
-    return _COUNTERS[path]
+    return base.held(("counter", path), lambda: Counter(path))
 
 
 def count(docs: DataFrame, vocabulary: str | None = None) -> DataFrame:

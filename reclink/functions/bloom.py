@@ -9,7 +9,7 @@ from __future__ import annotations
 
 import hashlib
 import math
-from collections.abc import Mapping, Sequence
+from collections.abc import Sequence
 from dataclasses import dataclass
 from functools import lru_cache
 
@@ -45,6 +45,8 @@ def _positions(gram: str, width: int, k: int, key: str, scheme: str) -> set[int]
         return {(mixed * (i + 1) + 7 * i) % width for i in range(k)}
     if scheme == "independent":
         return {_digest(i + 1, gram, key) % width for i in range(k)}
+    if scheme != "double":
+        raise ValueError(f"unknown hash scheme {scheme}")
     a, b = _digest(1, gram, key), _digest(2, gram, key)
     return {(a + i * b) % width for i in range(k)}
 
@@ -56,30 +58,39 @@ def masks(width: int, k: int = 2, key: str = "", scheme: str = "double") -> list
 
 @lru_cache(maxsize=256)
 def _table(width: int, k: int, key: str, scheme: str) -> str:
-    """The masks as one SQL array of literals: parsed at once and folded into a constant of the plan."""
-    return "array(" + ", ".join(f"{m}L" for m in masks(width, k, key, scheme)) + ")"
+    """The masks as one SQL array of literals: parsed at once and folded into a constant of the plan.  A row and a column
+    of zeros come first, for characters beyond the alphabet: bigrams that hold one set nothing."""
+    n, flat = len(ALPHABET), masks(width, k, key, scheme)
+    rows = [[0] * (n + 1), *([0, *flat[i * n : (i + 1) * n]] for i in range(n))]
+    return "array(" + ", ".join(f"{m}L" for row in rows for m in row) + ")"
 
 
 def encode(c: Column, width: int, k: int = 2, key: str = "", scheme: str = "double") -> Column:
-    """The filter word of a standardised text (null: no bits)."""
+    """The filter word of a standardised text (null: no bits).  Bigrams with a character beyond ``ALPHABET`` set no bits;
+    texts of open alphabets are for ``encode_open``."""
     if not 0 < width <= MAX_WIDTH:
         raise ValueError(f"a word has 1 to {MAX_WIDTH} bits; use more fields for more")
     table = F.expr(_table(width, k, key, scheme))
     c = F.coalesce(c, F.lit(""))
     letter = lambda i: F.instr(F.lit(ALPHABET), F.substr(c, i, F.lit(1)))
-    at = lambda i: (letter(i) - 1) * len(ALPHABET) + letter(i + 1)
-    word = F.aggregate(F.sequence(F.lit(1), F.length(c) - 1), F.lit(0).cast("long"), lambda acc, i: acc.bitwiseOR(F.coalesce(F.try_element_at(table, at(i)), F.lit(0).cast("long"))))
+    at = lambda i: letter(i) * (len(ALPHABET) + 1) + letter(i + 1) + 1
+    word = F.aggregate(F.sequence(F.lit(1), F.length(c) - 1), F.lit(0).cast("long"), lambda acc, i: acc.bitwiseOR(F.element_at(table, at(i))))
     return F.when(F.length(c) >= 2, word).otherwise(F.lit(0).cast("long"))
 
 
 def encode_open(c: Column, width: int, k: int = 2, key: str = "", scheme: str = "double") -> Column:
     """The same word for any alphabet: each bigram is hashed in the plan."""
+    if scheme not in ("double", "independent", "simple"):
+        raise ValueError(f"unknown hash scheme {scheme}")
 
     def number(part: int, g: Column) -> Column:
         own = F.concat(F.lit(f"{key}{part}:"), g)
         return F.conv(F.substring(F.sha2(own, 256) if key else F.md5(own), 1, 8), 16, 10).cast("long")
 
     def spots(g: Column) -> Column:
+        if scheme == "simple":
+            mixed = (F.ascii(g) * 31 + F.ascii(F.substring(g, 2, 1))).cast("long")
+            return F.array(*(F.pmod(mixed * (i + 1) + 7 * i, F.lit(width)) for i in range(k)))
         if scheme == "independent":
             return F.array(*(F.pmod(number(i + 1, g), F.lit(width)) for i in range(k)))
         return F.array(*(F.pmod(number(1, g) + i * number(2, g), F.lit(width)) for i in range(k)))
@@ -111,10 +122,18 @@ def encode_record(df: DataFrame, spec: BloomSpec = BloomSpec(), keep: Sequence[s
     return out.withColumn("ones", sum((F.bit_count(w) for w in spec.words), F.lit(0)).cast("int"))
 
 
-def anonymise(df: DataFrame, spec: BloomSpec, row_id: str, block: Column | None = None) -> DataFrame:
-    """Only the row's number, its block's token and its filter: identifying columns do not pass."""
-    block_token = F.sha2(F.concat(F.lit(spec.key), block), 256) if block is not None else F.lit(None).cast("string")
-    return encode_record(df.withColumn("_block", block_token), spec, [row_id, "_block"]).withColumnRenamed("_block", "block")
+def token(block: Column, secret: str) -> Column:
+    """A block's name that tells nothing without the secret; null stays null."""
+    if not secret:
+        raise ValueError("a block's token needs a secret: a digest of a public name alone can be looked up")
+    return F.sha2(F.concat(F.lit(secret), block), 256)
+
+
+def anonymise(df: DataFrame, spec: BloomSpec, row_id: str, block: Column | None, secret: str, keep: Sequence[str] = ()) -> DataFrame:
+    """Only the row's number, its block's token and its filter: identifying columns do not pass, but for those named in
+    ``keep``, which are not to identify anyone."""
+    named = token(block, secret) if block is not None else F.lit(None).cast("string")
+    return encode_record(df.withColumn("_block", named), spec, [row_id, "_block", *keep]).withColumnRenamed("_block", "block")
 
 
 def might_contain(word: Column, probe: Column) -> Column:
@@ -149,8 +168,3 @@ def suggest_width(n_elements: int, p: float) -> tuple[int, int]:
     bits = math.ceil(-n_elements * math.log(p) / math.log(2) ** 2)
     return bits, max(1, round(bits / n_elements * math.log(2)))
 
-
-def weights_of(spec: BloomSpec) -> Mapping[str, float]:
-    """Each field's share of the filter."""
-    total = sum(w for _, w in spec.fields)
-    return {f: w / total for f, w in spec.fields}

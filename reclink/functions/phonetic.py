@@ -9,9 +9,9 @@ from pyspark.sql import functions as F
 
 #: Ordered replacements of a simplified Metaphone key for standardised words.
 METAPHONE = (
-    (r"[^A-Z]+", ""), (r"^(?:KN|GN|PN|AE|WR)", "N"), (r"^X", "S"), (r"^WH", "W"), (r"MB$", "M"), (r"([B-DF-HJ-NP-TV-Z])\1+", "$1"),
+    (r"[^A-Z]+", ""), (r"^(?:KN|GN|PN)", "N"), (r"^AE", "E"), (r"^WR", "R"), (r"^X", "S"), (r"^WH", "W"), (r"MB$", "M"), (r"([B-DF-HJ-NP-TV-Z])\1+", "$1"),
     (r"SCH", "SK"), (r"CIA|TIA|TIO", "X"), (r"SH|CH", "X"), (r"TH", "0"), (r"PH", "F"), (r"C(?=[IEY])", "S"), (r"C", "K"), (r"DG(?=[IEY])", "J"), (r"G(?=[IEY])", "J"),
-    (r"GH", ""), (r"Q", "K"), (r"V", "F"), (r"Z", "S"), (r"X(?=.)", "X"), (r"W(?![AEIOU])", ""), (r"Y(?![AEIOU])", ""), (r"(?<=[AEIOU])H(?![AEIOU])", ""), (r"(?<!^)[AEIOU]", ""), (r"(.)\1+", "$1"),
+    (r"GH", ""), (r"Q", "K"), (r"V", "F"), (r"Z", "S"), (r"W(?![AEIOU])", ""), (r"Y(?![AEIOU])", ""), (r"(?<=[AEIOU])H(?![AEIOU])", ""), (r"(?<!^)[AEIOU]", ""), (r"(.)\1+", "$1"),
 )
 
 #: Ordered replacements of a key for Portuguese names: like-sounding consonants merge, vowels and H go.

@@ -70,6 +70,6 @@ class FieldMap:
     def __init__(self, **source_of: str):
         self.source_of = source_of
 
-    def apply(self, df: DataFrame, *others: str) -> DataFrame:
+    def apply(self, df: DataFrame, *others: str | Column) -> DataFrame:
         """Common fields under common names, and ``others`` as they are."""
         return df.select(*(F.col(s).alias(c) for c, s in self.source_of.items()), *others)

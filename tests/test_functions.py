@@ -5,6 +5,7 @@ from pyspark.sql import functions as F
 
 from reclink.functions import bloom, decision, phonetic, similarity, standardize
 from reclink.functions.bloom import BloomSpec
+from reclink.operators.preprocess import preprocess
 
 
 def one(spark, *cols):
@@ -60,7 +61,49 @@ def test_bits_round_trip(spark):
 
 def test_anonymise_drops_identity(spark):
     df = spark.createDataFrame([(1, "ANA", "19800101", "X", "secret")], "id long, name string, birth string, city string, tax string")
-    assert set(bloom.anonymise(df, BloomSpec(), "id", F.col("city")).columns) == {"id", "block", "w_name", "w_birth", "w_city", "has", "ones"}
+    got = bloom.anonymise(df, BloomSpec(), "id", F.col("city"), "key")
+    assert set(got.columns) == {"id", "block", "w_name", "w_birth", "w_city", "has", "ones"}
+    assert got.first()["block"] != bloom.anonymise(df, BloomSpec(), "id", F.col("city"), "other").first()["block"]
+    with pytest.raises(ValueError):
+        bloom.anonymise(df, BloomSpec(), "id", F.col("city"), "")
+
+
+def test_preprocess_lets_no_clear_field_through(spark):
+    rows = [(1, "São João", "03/02/2001", None, "x1"), (2, None, "nonsense", "Rio", "x2"), (3, "SAO  JOAO", "2001-02-03", " ", "x3")]
+    df = spark.createDataFrame(rows, "pid long, nome string, nasc string, munic string, tax string")
+    fields = standardize.FieldMap(name="nome", birth="nasc", city="munic")
+    run = lambda **kw: preprocess(df, fields, BloomSpec(), "pid", "key", dates=("birth",), **kw)
+    got = {r["id"]: r for r in run(defaults={"city": "NONE"}, tokens={"year": F.substring("birth", 1, 4)}).collect()}
+    assert set(got[1].asDict()) == {"id", "block", "w_name", "w_birth", "w_city", "has", "ones", "year"}
+    clear = {"SAO JOAO", "RIO", "20010203", "2001", "NONE"}
+    assert all(str(v).upper() not in clear for r in got.values() for v in r.asDict().values() if v is not None)
+    assert [got[i]["has"] for i in (1, 2, 3)] == [3, 4, 3] and got[1]["block"] is None and got[2]["block"]
+    assert got[1]["w_name"] == got[3]["w_name"] and got[1]["w_birth"] == got[3]["w_birth"] and got[1]["year"] == got[3]["year"]
+    assert got[1]["w_city"] and not {r["id"]: r for r in run().collect()}[1]["w_city"]  # a default has bits, nothing has none
+    assert sorted(r["id"] for r in run(dedupe=["name", "birth", "city"]).collect()) == [1, 2]
+
+
+def test_characters_beyond_the_alphabet_set_no_bits(spark):
+    words = ("1980-01-01", "1980", "D'AVILA", "AVILA", "--", " é", "É", "a", "ab", "")
+    r = one(spark, *(bloom.encode(F.lit(w), 50).alias(f"x{i}") for i, w in enumerate(words)))
+    got = dict(zip(words, r))
+    assert got["--"] == got[" é"] == got["É"] == got["a"] == got["ab"] == got[""] == 0
+    assert got["1980-01-01"] & got["1980"] == got["1980"] and got["D'AVILA"] == got["AVILA"]
+
+
+def test_open_schemes(spark):
+    for scheme in ("simple", "independent", "double"):
+        r = one(spark, bloom.encode(F.lit("MARIA 7"), 50, 2, scheme=scheme).alias("a"), bloom.encode_open(F.lit("MARIA 7"), 50, 2, scheme=scheme).alias("b"))
+        assert r["a"] == r["b"], scheme
+    for f in (bloom.encode, bloom.encode_open):
+        with pytest.raises(ValueError):
+            f(F.lit("A"), 50, scheme="other")
+
+
+def test_metaphone_beginnings(spark):
+    words = {"WRIGHT": "RT", "NIGHT": "NT", "KNIGHT": "NT", "AESOP": "ESP"}
+    r = one(spark, *(phonetic.metaphone(F.lit(w)).alias(w) for w in words))
+    assert r.asDict() == words
 
 
 def test_width_bounds(spark):

@@ -6,11 +6,13 @@ from functools import reduce
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+import pyarrow.compute
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from reclink.functions import decision, similarity
-from reclink.functions.bloom import BloomSpec, ngrams
+from reclink.functions.bloom import ALPHABET, BloomSpec, masks, ngrams
+from reclink.sources import flat
 
 from . import linkage
 
@@ -55,6 +57,49 @@ def dense_kernel(left: DataFrame, right: DataFrame, spec: BloomSpec = BloomSpec(
     return left.select("id", *spec.words).mapInArrow(run, "id_l long, id_r long, h long, a long, b long")
 
 
+def dense_kernel_files(spark: SparkSession, left_path: str, right_path: str, spec: BloomSpec = BloomSpec(), lo: int = decision.LOW, threads: int = 4) -> DataFrame:
+    """The kernel over ready files of bit lines (``flat.write_bits``), the left one's lines dealt to ``threads`` tasks."""
+    left = flat.read_bits(spark, left_path, spec)
+    return dense_kernel(left.repartition(threads), flat.read_bits(spark, right_path, spec), spec, lo)
+
+
+def encode_kernel(rows: DataFrame, spec: BloomSpec = BloomSpec()) -> DataFrame:
+    """Filter building as an array kernel: id and words of standardised fields, a mask looked up per pair of characters."""
+    n = len(ALPHABET)
+    fields = [f for f, _ in spec.fields]
+    tables = [np.array([*masks(w, spec.k, spec.key, spec.scheme), 0], dtype=np.uint64) for _, w in spec.fields]
+    code = np.full(256, n, dtype=np.int64)
+    code[[ord(c) for c in ALPHABET]] = np.arange(n)
+
+    def run(batches):
+        for b in batches:
+            words = []
+            for k, table in enumerate(tables, 1):
+                texts = [(t or "").encode("latin-1", "replace") for t in b.column(k).to_pylist()]
+                ends = np.cumsum([len(t) for t in texts])
+                flat_codes = code[np.frombuffer(b"".join(texts), dtype=np.uint8)]
+                a, z = flat_codes[:-1], flat_codes[1:]
+                pair = np.where((a < n) & (z < n), a * n + z, n * n)
+                pair[ends[(ends > 0) & (ends < len(flat_codes))] - 1] = n * n  # across two texts
+                word = np.zeros(len(texts) + 1, dtype=np.uint64)
+                np.bitwise_or.at(word, np.searchsorted(ends, np.arange(len(pair)), side="right"), table[pair])
+                words.append(pa.array(word[:-1].astype(np.int64)))
+            yield pa.RecordBatch.from_arrays([b.column(0), *words], names=["id", *spec.words])
+
+    return rows.select(F.col("id").cast("long"), *fields).mapInArrow(run, "id long, " + ", ".join(f"{w} long" for w in spec.words))
+
+
+def group_kernel(rows: DataFrame, key: str) -> DataFrame:
+    """Counts per value, per batch in an array kernel; a task sends on as many rows as its batches have values."""
+
+    def run(batches):
+        for b in batches:
+            got = pa.compute.value_counts(b.column(0))
+            yield pa.RecordBatch.from_arrays([got.field("values").cast(pa.string()), got.field("counts").cast(pa.int64())], names=[key, "n"])
+
+    return rows.select(F.col(key).cast("string")).mapInArrow(run, f"{key} string, n long").groupBy(key).agg(F.sum("n").alias("n"))
+
+
 def row_map(left: DataFrame, right: DataFrame, spec: BloomSpec = BloomSpec(), lo: int = decision.LOW) -> DataFrame:
     """A Python function per row that loops over a broadcast list: only to measure what expressions save.
 

@@ -9,6 +9,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
+from reclink.sources import shared
+
 
 def stats(left: DataFrame, right: DataFrame, key: str = "block") -> DataFrame:
     """block, m, n, comparisons: sizes of both sides per block and what comparing them costs."""
@@ -78,18 +80,19 @@ def brute_cover(cells, cost, budget) -> set[frozenset]:
     return {s for s in sets if covered[s] == top}
 
 
-def sorted_window(left: DataFrame, right: DataFrame, l_key: Column, r_key: Column, l_id: str, r_id: str, size: int, buckets: int = 64) -> DataFrame:
+def sorted_window(left: DataFrame, right: DataFrame, l_key: Column, r_key: Column, l_id: str, r_id: str, size: int) -> DataFrame:
     """Pairs of a left and a right row at most ``size`` apart in the order of their keys.
 
-    Rows are ranked without a global sort in one task: the order is cut into ``buckets`` ranges of a prefix, ranks
-    continue from range to range, and a row meets the next range of ranks through its bucket of ``size`` ranks.
+    Rows are ranked without a global sort in one task: they are dealt into ranges of the order, each is ranked by itself,
+    and ranks go on from range to range.  The dealt rows are written, so that the ranges are the same whenever they are
+    read.  A row meets those nearby through cells of ``size`` ranks.
     """
     both = left.select(F.lit(0).alias("s"), F.col(l_id).alias("id"), l_key.alias("k")).unionByName(right.select(F.lit(1).alias("s"), F.col(r_id).alias("id"), r_key.alias("k"))).where("k is not null")
-    both = both.withColumn("prefix", F.substring("k", 1, 2))
-    counts = both.groupBy("prefix").agg(F.count("*").alias("n"))
-    ahead = counts.select("prefix", (F.sum("n").over(W.orderBy("prefix")) - F.col("n")).alias("ahead"))  # a row per prefix
-    ranked = both.join(F.broadcast(ahead), "prefix").withColumn("rank", F.col("ahead") + F.row_number().over(W.partitionBy("prefix").orderBy("k", "s", "id")))
+    dealt = shared.materialize(both.repartitionByRange("k", "s", "id").withColumn("range", F.spark_partition_id()), "ranges")
+    counts = dealt.groupBy("range").agg(F.count("*").alias("n"))
+    ahead = counts.select("range", (F.sum("n").over(W.orderBy("range")) - F.col("n")).alias("ahead"))  # a row per range
+    ranked = dealt.join(F.broadcast(ahead), "range").withColumn("rank", F.col("ahead") + F.row_number().over(W.partitionBy("range").orderBy("k", "s", "id")))
     cell = F.floor(F.col("rank") / size).cast("long")
     l = ranked.where("s = 0").select(F.col("id").alias(l_id), F.col("rank").alias("rl"), F.explode(F.array(cell - 1, cell, cell + 1)).alias("cell"))
     r = ranked.where("s = 1").select(F.col("id").alias(r_id), F.col("rank").alias("rr"), cell.alias("cell"))
-    return l.join(r, "cell").where(F.abs(F.col("rl") - F.col("rr")) <= size).select(l_id, r_id)
+    return l.join(r, (l["cell"] == r["cell"]) & (F.abs(F.col("rl") - F.col("rr")) <= size)).select(l_id, r_id)

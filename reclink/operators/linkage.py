@@ -17,6 +17,8 @@ from reclink.functions import decision, similarity
 from reclink.functions.bloom import BloomSpec
 from reclink.sources import shared
 
+from . import graph
+
 #: Rows of filters that may be broadcast: about 40 bytes each.
 BROADCAST_ROWS = 2_000_000
 #: Comparisons of one block that one task may do before the block is salted.
@@ -54,14 +56,48 @@ def _counts(spec: BloomSpec, policy: str, drop_block_field: str | None):
         return similarity.common(left, right), similarity.ones(left), similarity.ones(right)
     if policy == "pairwise_drop":
         return similarity.pairwise_counts(left, right, F.col("l.has"), F.col("r.has"))
+    if policy == "empty":
+        held = lambda words, side: [F.when(F.col(f"{side}.has").bitwiseAND(F.lit(1 << i)) != 0, w).otherwise(F.lit(0).cast("long")) for i, w in enumerate(words)]
+        left, right = held(left, "l"), held(right, "r")
+        return similarity.common(left, right), similarity.ones(left), similarity.ones(right)
+    if policy != "default":
+        raise ValueError(f"unknown policy {policy}")
     return similarity.common(left, right), F.col("l.ones"), F.col("r.ones")
 
 
-def salts(left: DataFrame, right: DataFrame, most: int = SALT_PRODUCT) -> DataFrame:
+def small(side: DataFrame, rows: int | None = None) -> DataFrame:
+    """The side marked for broadcast if its counted rows are within ``BROADCAST_ROWS``, else as it is."""
+    n = side.limit(BROADCAST_ROWS + 1).count() if rows is None else rows
+    return F.broadcast(side) if n <= BROADCAST_ROWS else side
+
+
+def salts(left: DataFrame, right: DataFrame, most: int | None = None) -> DataFrame:
     """block, parts: into how many parts a block's left side is dealt so that no task compares more than ``most``."""
     m = left.groupBy("block").agg(F.count("*").alias("m"))
     n = right.groupBy("block").agg(F.count("*").alias("n"))
-    return m.join(n, "block").select("block", F.least(F.lit(4096), F.ceil(F.col("m") * F.col("n") / most)).cast("int").alias("parts")).where("parts > 1")
+    # no more parts than left rows: one row against a right side of any size is the least a task can do
+    parts = F.least(F.col("m"), F.ceil(F.col("m") * F.col("n") / (most or SALT_PRODUCT)))
+    return m.join(n, "block").select("block", parts.cast("int").alias("parts")).where("parts > 1")
+
+
+def salted(left: DataFrame, right: DataFrame, cond: Column) -> DataFrame:
+    """Join of equal ``block`` under ``cond``, where blocks that cost more than a task may are dealt into parts."""
+    deal = small(salts(left, right))
+    l = left.join(deal, "block", "left").withColumn("salt", F.pmod(F.xxhash64("id"), F.coalesce("parts", F.lit(1)))).drop("parts")
+    r = right.join(deal, "block", "left").withColumn("salt", F.explode(F.sequence(F.lit(0).cast("long"), F.coalesce("parts", F.lit(1)).cast("long") - 1))).drop("parts")
+    return l.alias("l").join(r.alias("r"), (F.col("l.block") == F.col("r.block")) & (F.col("l.salt") == F.col("r.salt")) & cond)
+
+
+def grid(left: DataFrame, right: DataFrame, cond: Column, rows: int | None = None) -> DataFrame:
+    """All pairs under ``cond`` of two sides of any size: each side is dealt into cells of about ``rows`` rows by hash, and
+    every cell of the one meets every cell of the other in a join on the two cells' numbers."""
+    rows = rows or int(SALT_PRODUCT**0.5)
+    p, q = (max(1, -(-side.count() // rows)) for side in (left, right))
+    every = lambda n: F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n - 1).cast("long")))
+    dealt = lambda n: F.pmod(F.xxhash64("id"), F.lit(n))
+    l = left.withColumn("cell_l", dealt(p)).withColumn("cell_r", every(q)).alias("l")
+    r = right.withColumn("cell_r", dealt(q)).withColumn("cell_l", every(p)).alias("r")
+    return l.join(r, (F.col("l.cell_l") == F.col("r.cell_l")) & (F.col("l.cell_r") == F.col("r.cell_r")) & cond)
 
 
 def probabilistic(
@@ -82,9 +118,11 @@ def probabilistic(
     """id_l, id_r, h, a, b, score, class of the pairs that reach ``lo``.
 
     ``left`` and ``right`` have id, block, words, ones and has.  ``blocking``: 'block' (equal blocks) or 'exhaustive'.
-    ``missing``: 'own_block' (a missing block is a block), 'wildcard' (a missing block meets all) or 'none' (meets none).
-    ``policy``: 'default' or 'pairwise_drop' (a field missing on one side leaves the comparison).  ``strategy``:
-    'broadcast', 'shuffle', or 'auto', which counts the right side unless ``small_rows`` says its size.
+    ``missing``: 'own_block' (a missing block is a block), 'wildcard' (a missing block meets all), 'fallback_key' (where
+    either block is missing, equal ``fallback`` columns meet) or 'none' (a missing block meets none).
+    ``policy``: 'default' (a missing field has the bits of its default value), 'empty' (it has none) or 'pairwise_drop'
+    (a field missing on one side leaves the comparison).  ``strategy``: 'broadcast', 'shuffle', or 'auto', which counts
+    the right side unless ``small_rows`` says its size.  Shuffled, an exhaustive or wildcard comparison goes by a grid.
     """
     h, a, b = _counts(spec, policy, drop_block_field)
     cond = decision.reaches(h, a, b, lo)
@@ -94,30 +132,27 @@ def probabilistic(
     if extra is not None:
         cond = cond & extra
     if strategy == "auto":
-        n = right.count() if small_rows is None else small_rows
+        n = right.limit(BROADCAST_ROWS + 1).count() if small_rows is None else small_rows
         strategy = "broadcast" if n <= BROADCAST_ROWS else "shuffle"
+    everyone = grid if strategy == "shuffle" else lambda l, r, c: l.alias("l").join(F.broadcast(r.alias("r")), c)
     if blocking == "exhaustive":
-        if strategy != "broadcast":
-            raise ValueError("every pair of two large sides is never compared; give a blocking")
-        joined = left.alias("l").join(F.broadcast(right.alias("r")), cond)
-        return _told(joined, h, a, b, lo, hi)
-    same = F.col("l.block") == F.col("r.block")
-    parts = []
+        return _told(everyone(left, right, cond), h, a, b, lo, hi)
+
+    def equal(l: DataFrame, r: DataFrame) -> DataFrame:
+        if strategy == "shuffle":
+            return salted(l, r, cond)
+        return l.alias("l").join(F.broadcast(r.alias("r")), (F.col("l.block") == F.col("r.block")) & cond)
+
     if missing == "own_block":
         fill = F.coalesce("block", F.lit(""))
-        left, right = left.withColumn("block", fill), right.withColumn("block", fill)
-    if strategy == "broadcast":
-        parts.append(left.alias("l").join(F.broadcast(right.alias("r")), same & cond))
+        parts = [equal(left.withColumn("block", fill), right.withColumn("block", fill))]
+    elif missing == "none":
+        parts = [equal(left, right)]
+    elif missing in ("wildcard", "fallback_key"):
+        other = everyone if missing == "wildcard" else lambda l, r, c: equal(l.withColumn("block", F.col("fallback")), r.withColumn("block", F.col("fallback")))
+        parts = [equal(left, right), other(left.where("block is null"), right, cond), other(left.where("block is not null"), right.where("block is null"), cond)]
     else:
-        deal = F.broadcast(salts(left, right))  # only blocks that cost more than a task may: few
-        l = left.join(deal, "block", "left").withColumn("salt", F.pmod(F.xxhash64("id"), F.coalesce("parts", F.lit(1)))).drop("parts")
-        r = right.join(deal, "block", "left").withColumn("salt", F.explode(F.sequence(F.lit(0).cast("long"), F.coalesce("parts", F.lit(1)).cast("long") - 1))).drop("parts")
-        parts.append(l.alias("l").join(r.alias("r"), same & (F.col("l.salt") == F.col("r.salt")) & cond))
-    if missing == "wildcard":
-        if strategy != "broadcast":
-            raise ValueError("wildcard compares rows without a block with all; use a second pass on another key instead")
-        parts.append(left.where("block is null").alias("l").join(F.broadcast(right.alias("r")), cond))
-        parts.append(left.where("block is not null").alias("l").join(F.broadcast(right.where("block is null").alias("r")), cond))
+        raise ValueError(f"unknown way with missing blocks: {missing}")
     out = [_told(p, h, a, b, lo, hi) for p in parts]
     for p in out[1:]:
         out[0] = out[0].unionByName(p)
@@ -161,6 +196,19 @@ def longitudinal(registry: DataFrame, others: DataFrame, spec: BloomSpec = Bloom
     return found.select(F.col("id_r.year").alias("year"), F.col("id_l.id").alias("id_l"), F.col("id_r.id").alias("id_r"), "h", "a", "b", "score", "class")
 
 
+def household_pass(unlinked: DataFrame, registry: DataFrame, households: DataFrame, spec: BloomSpec, lo: int = decision.LOW) -> DataFrame:
+    """Family fallback for rows without identity of their own: id_r, household_id, guardian (the registry's id), score,
+    members (of the household).
+
+    ``unlinked`` holds the filters of the guardian's name and the city, ``registry`` those of its persons, ``households``
+    (id, household_id).  Each unlinked row takes its best guardian, the smallest id of equals.
+    """
+    best = assign(probabilistic(registry, unlinked, spec, lo=lo, missing="none"), "best")
+    size = households.groupBy("household_id").agg(F.count("*").alias("members"))
+    found = best.select("id_r", F.col("id_l").alias("guardian"), "score").join(households.withColumnRenamed("id", "guardian"), "guardian")
+    return found.join(size, "household_id").select("id_r", "household_id", "guardian", "score", "members")
+
+
 # ---------------------------------------------------------------------------------------------- assignment
 
 
@@ -208,18 +256,7 @@ def assign(pairs: DataFrame, mode: str = "best", materialize: Callable[[DataFram
     return out
 
 
-def components(pairs: DataFrame, max_iter: int = 30, materialize: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:
-    """(node, root) over pairs (u, v) of any one id type: least label, with the label's own label taken each round."""
-    keep = materialize or shared.materialize
-    both = keep(pairs.select("u", "v").union(pairs.select("v", "u")).where("u <> v").distinct())
-    labels = keep(both.groupBy(F.col("u").alias("node")).agg(F.min("v").alias("m")).select("node", F.least("node", "m").alias("root")))
-    for _ in range(max_iter):
-        near = both.join(labels, F.col("v") == F.col("node")).groupBy("u").agg(F.min("root").alias("m"))
-        low = labels.join(near, F.col("node") == F.col("u")).select("node", F.col("root").alias("was"), F.least("root", "m").alias("root"))
-        new = low.join(low.select(F.col("node").alias("at"), F.col("root").alias("up")), F.col("root") == F.col("at")).select("node", "was", F.least("root", "up").alias("root"))
-        new = keep(new)
-        done = new.where("root <> was").limit(1).count() == 0
-        labels = new.drop("was")
-        if done:
-            break
-    return labels
+def components(pairs: DataFrame, max_iter: int | None = None) -> DataFrame:
+    """(node, root) over pairs (u, v) of any one id type: persons linked across sources and years.  Whole in any case; with
+    ``max_iter`` it is an error to need more rounds."""
+    return graph.components(pairs.select("u", "v"), max_iter)

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import random
 from collections.abc import Sequence
 
 from pyspark.sql import Column, DataFrame
@@ -10,14 +11,16 @@ from pyspark.sql import functions as F
 from reclink.functions import decision, similarity
 from reclink.functions.bloom import BloomSpec
 
+from . import linkage
+
 MAX_DEPTH = 12
 
 
-def length_band(left: DataFrame, right: DataFrame, lo: int) -> DataFrame:
-    """Join of rows (id, ones, ...) whose bit counts allow a score of ``lo``: each right row stands once for every count
-    that a partner may have, so the band is an equality."""
-    r = right.withColumn("partner", F.explode(F.sequence(F.ceil(F.col("ones") * lo / (20000 - lo)).cast("int"), F.floor(F.col("ones") * (20000 - lo) / lo).cast("int")))).alias("r")
-    return left.alias("l").join(r, F.col("l.ones") == F.col("r.partner"))
+def length_band(left: DataFrame, right: DataFrame, lo: int, cond: Column) -> DataFrame:
+    """Join of rows (id, ones, ...) whose bit counts allow a score of ``lo``, under ``cond``: each right row stands once
+    for every count that a partner may have, so the band is an equality.  Counts are few, so they are dealt into parts."""
+    partners = F.explode(F.sequence(F.ceil(F.col("ones") * lo / (20000 - lo)).cast("int"), F.floor(F.col("ones") * (20000 - lo) / lo).cast("int")))
+    return linkage.salted(left.withColumn("block", F.col("ones")), right.withColumn("block", partners), cond)
 
 
 def fields_bound(spec: BloomSpec, lo: int) -> Column:
@@ -39,12 +42,12 @@ def leaf(bits: Sequence[tuple[str, int]]) -> Column:
     return sum((F.col(w).bitwiseAND(F.lit(1 << p)).cast("boolean").cast("int") * (1 << i) for i, (w, p) in enumerate(bits)), F.lit(0))
 
 
-def multibit(left: DataFrame, right: DataFrame, spec: BloomSpec = BloomSpec(), lo: int = decision.LOW, hi: int | None = decision.HIGH, depth: int = 8, bits: Sequence[tuple[str, int]] | None = None) -> DataFrame:
+def multibit(left: DataFrame, right: DataFrame, spec: BloomSpec = BloomSpec(), lo: int = decision.LOW, hi: int | None = decision.HIGH, depth: int = 8, bits: Sequence[tuple[str, int]] | None = None, extra: Column | None = None) -> DataFrame:
     """The pairs of an exhaustive comparison, by a multi-bit tree: id_l, id_r, h, a, b, score, class.
 
     Left rows lie in the leaf that their chosen bits name.  A right row with ``b`` bits meets a leaf that differs from
-    its own in ``x`` bits set on the left only and ``y`` set on the right only; then h <= min(a - x, b - y), and the best
-    score over all a is 2(b - y) / (2b - y + x - ... ) with a = h + x: the leaf is listed only if that reaches the cut.
+    its own in ``x`` bits set on the left only and ``y`` set on the right only; then h <= b - y and a >= h + x, so that
+    no score in the leaf is above 2(b - y) / (2b - y + x): the leaf is listed only if that reaches the cut.
     """
     depth = min(depth, MAX_DEPTH)
     bits = list(bits or choose_bits(left, spec, depth))
@@ -55,7 +58,7 @@ def multibit(left: DataFrame, right: DataFrame, spec: BloomSpec = BloomSpec(), l
     h = F.col("ones") - y
     # with h = b - y common bits the left side has at least h + x bits: the best score of the leaf
     listed = own.join(F.broadcast(leaves), (20000 * h >= lo * (F.col("ones") + h + x)) & (h > 0))
-    joined = left.withColumn("leaf", leaf(bits).cast("int")).alias("l").join(listed.alias("r"), (F.col("l.leaf") == F.col("r.leaf")) & _cut(spec, lo))
+    joined = left.withColumn("leaf", leaf(bits).cast("int")).alias("l").join(listed.alias("r"), (F.col("l.leaf") == F.col("r.leaf")) & _cut(spec, lo) & (F.lit(True) if extra is None else extra))
     return _pairs(joined, spec, lo, hi)
 
 
@@ -72,7 +75,15 @@ def _pairs(joined: DataFrame, spec: BloomSpec, lo: int, hi: int | None) -> DataF
 
 def by_length(left: DataFrame, right: DataFrame, spec: BloomSpec = BloomSpec(), lo: int = decision.LOW, hi: int | None = decision.HIGH) -> DataFrame:
     """The pairs of an exhaustive comparison, through the band of bit counts and the fields' bound."""
-    return _pairs(length_band(left, right, lo).where(fields_bound(spec, lo) & _cut(spec, lo)), spec, lo, hi)
+    return _pairs(length_band(left, right, lo, fields_bound(spec, lo) & _cut(spec, lo)), spec, lo, hi)
+
+
+def candidates(left: DataFrame, right: DataFrame, spec: BloomSpec = BloomSpec(), lo: int = decision.LOW) -> DataFrame:
+    """way, candidates: pairs left to compare without bounds, by bit counts, and by bit counts and fields."""
+    n = lambda df, way: df.agg(F.count("*").alias("candidates")).select(F.lit(way).alias("way"), "candidates")
+    every = left.agg(F.count("*").alias("m")).crossJoin(right.agg(F.count("*").alias("n"))).select(F.lit("exhaustive").alias("way"), (F.col("m") * F.col("n")).alias("candidates"))
+    band = lambda cond: length_band(left, right, lo, cond)
+    return every.unionByName(n(band(F.lit(True)), "length")).unionByName(n(band(fields_bound(spec, lo)), "fields"))
 
 
 def set_positions(spec: BloomSpec) -> Column:
@@ -88,25 +99,38 @@ def by_prefix(left: DataFrame, right: DataFrame, spec: BloomSpec = BloomSpec(),
     """The pairs of an exhaustive comparison, through shared positions in the prefixes of both sides' position lists.
 
     A record with a bits needs at least ``a * t / (2 - t)`` of them in common with any partner, so two partners share a
-    position among the first ``a - that + 1`` of one common order.
+    position among the first ``a - that + 1`` of one common order: the rarest first.  The cut stands in the join.
     """
     need = F.ceil(F.col("ones") * lo / (20000 - lo))
-    cut = lambda d: d.withColumn("pos", F.explode(F.slice(set_positions(spec), F.lit(1), F.greatest(F.lit(1), (F.col("ones") - need + 1)).cast("int"))))
-    meets = cut(left).select(F.col("id").alias("id_l"), "pos").join(cut(right).select(F.col("id").alias("id_r"), "pos"), "pos").select("id_l", "id_r").distinct()
-    l, r = left.alias("l"), right.alias("r")
-    joined = meets.join(l, F.col("id_l") == F.col("l.id")).join(r, F.col("id_r") == F.col("r.id")).where(_cut(spec, lo))
-    return _pairs(joined, spec, lo, hi)
+    rank = _rarity(left, spec)
+    head = F.slice(F.array_sort(F.transform(set_positions(spec), lambda p: F.element_at(rank, p + 1))), F.lit(1), F.greatest(F.lit(1), (F.col("ones") - need + 1)).cast("int"))
+    spread = lambda d: d.withColumn("head", head).withColumn("block", F.explode("head"))
+    # a pair that shares several of them counts where it shares the rarest
+    first = F.array_min(F.array_intersect("l.head", "r.head")) == F.col("l.block")
+    return _pairs(linkage.salted(spread(left), spread(right), _cut(spec, lo) & first), spec, lo, hi)
 
 
-def lsh(left: DataFrame, right: DataFrame, spec: BloomSpec = BloomSpec(), bands: int = 16, bits: int = 12, seed: int = 1, lo: int = decision.LOW, hi: int | None = decision.HIGH) -> DataFrame:
-    """Approximate: pairs that agree on all sampled bits of some band.  Recall is to be measured."""
-    import random
+def _rarity(side: DataFrame, spec: BloomSpec) -> Column:
+    """The place of each position in the order of how often it is set, the rarest first.  One aggregate, one row."""
+    spots = [(f"w_{f}", p) for f, w in spec.fields for p in range(w)]
+    row = side.agg(*(F.sum(F.col(w).bitwiseAND(F.lit(1 << p)).cast("boolean").cast("long")).alias(f"{w}_{p}") for w, p in spots)).first()
+    order = sorted(range(len(spots)), key=lambda i: (row[f"{spots[i][0]}_{spots[i][1]}"] or 0, i))
+    place = {i: n for n, i in enumerate(order)}
+    return F.array(*(F.lit(place[i]) for i in range(len(spots))))
+
 
+def bands(spec: BloomSpec = BloomSpec(), n: int = 16, bits: int = 12, seed: int = 1) -> list[list[tuple[str, int]]]:
+    """The bits sampled for each band."""
     rng = random.Random(seed)
     spots = [(f"w_{f}", p) for f, w in spec.fields for p in range(w)]
+    return [rng.sample(spots, bits) for _ in range(n)]
+
+
+def lsh(left: DataFrame, right: DataFrame, spec: BloomSpec = BloomSpec(), n: int = 16, bits: int = 12, seed: int = 1, lo: int = decision.LOW, hi: int | None = decision.HIGH) -> DataFrame:
+    """Approximate: pairs that agree on all sampled bits of some band.  Recall is to be measured."""
+    bands_of = bands(spec, n, bits, seed)
     keys = []
-    for b in range(bands):
-        chosen = rng.sample(spots, bits)
+    for b, chosen in enumerate(bands_of):
         keys.append(F.struct(F.lit(b).alias("band"), sum((F.col(w).bitwiseAND(F.lit(1 << p)).cast("boolean").cast("int") * (1 << i) for i, (w, p) in enumerate(chosen)), F.lit(0)).alias("key")))
     spread = lambda d, n: d.select("*", F.explode(F.array(*keys)).alias("x")).select("*", "x.band", "x.key").drop("x").alias(n)
     joined = spread(left, "l").join(spread(right, "r"), (F.col("l.band") == F.col("r.band")) & (F.col("l.key") == F.col("r.key")) & _cut(spec, lo))

@@ -20,12 +20,13 @@ def write_flat(df: DataFrame, path: str, sep: str = ";") -> None:
 
 
 def read_bits(spark: SparkSession, path: str, spec: BloomSpec) -> DataFrame:
-    """Words parsed from lines of 0 and 1."""
-    return from_bits(spark.read.text(path).select(F.col("value").alias("bits")), spec)
+    """id and words parsed from lines of a fixed number of 0 and 1, each with its record's number in front."""
+    parts = F.split("value", " ")
+    return from_bits(spark.read.text(path).select(parts[0].cast("long").alias("id"), parts[1].alias("bits")), spec)
 
 
 def write_bits(df: DataFrame, path: str) -> None:
-    df.select("bits").write.mode("overwrite").text(path)
+    df.select(F.concat_ws(" ", F.col("id").cast("string"), "bits").alias("value")).write.mode("overwrite").text(path)
 
 
 def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

@@ -140,7 +140,7 @@ def _with_views(text: str, prefix: str, names: list[str]) -> str:
     return re.sub(r"\b(from|join) (" + "|".join(sorted(names, key=len, reverse=True)) + r")\b", rf"\1 {prefix}\2", text)
 
 
-def oracle(select: str, extra: str = "") -> str:
+def oracle(select: str, extra: str = "", recursive: bool = False) -> str:
     """The same select for DuckDB; ``extra`` are further common table expressions."""
     own = ",\n".join(f"{n} as materialized ({q})" for n, q in steps(Dialect(False)))
-    return f"with {own}{',' + extra if extra else ''} {select}"
+    return f"with {'recursive ' if recursive else ''}{own}{',' + extra if extra else ''} {select}"

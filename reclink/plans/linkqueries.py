@@ -9,24 +9,29 @@ from pyspark.sql import functions as F
 
 from reclink.functions import bloom, decision, phonetic, similarity, standardize
 from reclink.functions.bloom import BloomSpec
+from reclink.functions.standardize import FieldMap
 from reclink.operators import baselines, blocking, cohort, evaluate, linkage, prune, quality
+from reclink.operators.preprocess import preprocess
+from reclink.sources import flat, shared, sinks
 
 from . import fixtures
 
 Query = Callable[[SparkSession, str], DataFrame]
 SPEC = BloomSpec()
 NONE = "NONE"  # default for a missing city
+SECRET = "fixture secret"  # what the parties of a linkage share and nobody else has
+PERSON = FieldMap(name="name", birth="birth", city="city")
 QUERIES: dict[str, Query] = {}
 ORACLES: dict[str, str] = {}
 
 
-def add(name: str, sql: str | None = None, extra: str = ""):
+def add(name: str, sql: str | None = None, extra: str = "", recursive: bool = False):
     """Register a query, and its SQL over the fixtures."""
 
     def keep(f: Query) -> Query:
         QUERIES[name] = f
         if sql is not None:
-            ORACLES[name] = fixtures.oracle(sql, extra)
+            ORACLES[name] = fixtures.oracle(sql, extra, recursive)
         return f
 
     return keep
@@ -101,12 +106,17 @@ def encoded(rows: DataFrame, spec: BloomSpec = SPEC, more: tuple[str, ...] = ())
     return bloom.encode_record(rows, spec, ["id", "block", "known", *more]).drop("has").withColumnRenamed("known", "has")
 
 
-def registry(spark, d, spec=SPEC, more=()):
-    return encoded(records(fixtures.build(spark, d, "registry"), "person_id", more), spec, more)
+def filters(rows: DataFrame, rid: str, spec: BloomSpec = SPEC, more: tuple[str, ...] = (), tokens=None) -> DataFrame:
+    """What linkage sees of persons: numbers, tokens and filters."""
+    return preprocess(rows, PERSON, spec, rid, SECRET, defaults={"city": NONE}, dates=("birth",), tokens=tokens, keep=more)
 
 
-def admitted(spark, d, spec=SPEC, more=()):
-    return encoded(records(fixtures.build(spark, d, "admitted"), "admission_id", more), spec, more)
+def registry(spark, d, spec=SPEC, more=(), tokens=None):
+    return filters(fixtures.build(spark, d, "registry"), "person_id", spec, more, tokens)
+
+
+def admitted(spark, d, spec=SPEC, more=(), tokens=None):
+    return filters(fixtures.build(spark, d, "admitted"), "admission_id", spec, more, tokens)
 
 
 def truth(spark, d):
@@ -165,7 +175,8 @@ def _(s, d):
 COEXIST = quality.coexistence({"registry": REGISTRY_FIELDS, "admissions": ADMISSION_FIELDS})
 
 
-@add("quality_coexistence", "select * from (values " + ", ".join(f"('{a}', '{b}', {str(c).lower()})" for a, b, c in COEXIST) + ") t(attribute, source, present)")
+@add("quality_coexistence", """select attribute, source, case source when 'registry' then attribute in ('nis', 'name', 'birth', 'city', 'sex', 'general_id', 'tax_id') else attribute in ('name', 'birth', 'city', 'sex', 'street', 'number', 'complement') end as present
+ from (select unnest(['birth', 'city', 'complement', 'general_id', 'name', 'nis', 'number', 'sex', 'street', 'tax_id']) as attribute) a cross join (select unnest(['registry', 'admissions']) as source) b""")
 def _(s, d):
     return s.createDataFrame(COEXIST, "attribute string, source string, present boolean")
 
@@ -216,7 +227,13 @@ _GR = lambda x: f"list_distinct(list_transform(range(1, length({x})), lambda i:
 _DT = lambda x, y: f"cast((20000 * length(list_intersect({_GR(x)}, {_GR(y)}))) // (length({_GR(x)}) + length({_GR(y)})) as bigint)"
 
 
-@add("abbreviation_scores", f"select id, a as left_name, b as right_name, {_DT('x', 'y')} as before, {_DT('a', 'b')} as after from (values (cast(0 as bigint), 'MARIA DOS SANTOS OLIVEIRA', 'MARIA S OLIVEIRA', 'MARIA S OLIVEIRA', 'MARIA S OLIVEIRA'), (1, 'R CAETANO MOURA', 'RUA CAETANO MOURA', 'RUA C MOURA', 'RUA C MOURA')) t(id, x, y, a, b)")
+def abbreviation_sql(x: str) -> str:
+    words = f"list_filter(string_split({x}, ' '), lambda w: w not in ('DA', 'DAS', 'DE', 'DO', 'DOS', 'E'))"
+    words = f"list_transform({words}, lambda w: case w when 'R' then 'RUA' when 'AV' then 'AVENIDA' when 'TV' then 'TRAVESSA' when 'PC' then 'PRACA' when 'EST' then 'ESTRADA' else w end)"
+    return f"array_to_string(list_transform({words}, lambda w, i: case when i > 1 and i < length({words}) then substr(w, 1, 1) else w end), ' ')"
+
+
+@add("abbreviation_scores", f"select id, a as left_name, b as right_name, {_DT('x', 'y')} as before, {_DT('a', 'b')} as after from (select id, x, y, {abbreviation_sql('x')} as a, {abbreviation_sql('y')} as b from (values (cast(0 as bigint), 'MARIA DOS SANTOS OLIVEIRA', 'MARIA S OLIVEIRA'), (1, 'R CAETANO MOURA', 'RUA CAETANO MOURA')) t(id, x, y)) u")
 def _(s, d):
     df = s.createDataFrame([(i, a, b) for i, (a, b) in enumerate(ABBR)], "id long, x string, y string")
     fix = lambda c: standardize.abbreviation(F.col(c), expand=standardize.STREETS)
@@ -255,6 +272,18 @@ def _(s, d):
     return records(fixtures.build(s, d, "registry"), "person_id").select("id", bloom.encode_open(F.col("name"), 50).alias("w_name"))
 
 
+@add("encode_open_simple", f"select id, w_name from {side_sql('registry', 'person_id', scheme='simple')} s")
+def _(s, d):
+    return records(fixtures.build(s, d, "registry"), "person_id").select("id", bloom.encode_open(F.col("name"), 50, scheme="simple").alias("w_name"))
+
+
+@add("encode_closed_alphabet", f"select person_id, cast(coalesce(list_sum(list_transform(list_distinct(flatten(list_transform(list_filter(range(1, length(x)), lambda i: regexp_full_match(substr(x, i, 2), '[ 0-9A-Z]{{2}}')), lambda i: [(('0x' || substr(md5('1:' || substr(x, i, 2)), 1, 8))::bigint) % 50, (('0x' || substr(md5('1:' || substr(x, i, 2)), 1, 8))::bigint + ('0x' || substr(md5('2:' || substr(x, i, 2)), 1, 8))::bigint) % 50]))), lambda p: cast(1 as bigint) << cast(p as integer))), 0) as bigint) as w from (select person_id, substr(birth, 1, 4) || '-' || name as x from registry) z")
+def _(s, d):
+    """Texts that are not standardised: bigrams beyond the alphabet set no bits."""
+    raw = F.concat(F.substring("birth", 1, 4), F.lit("-"), "name")
+    return fixtures.build(s, d, "registry").select("person_id", bloom.encode(raw, 50).alias("w"))
+
+
 @add("might_contain", f"select count(*) as n, count(*) filter (where (l.w_name & p.w) = p.w) as yes from lhs l join (select id, {word_sql('substr(nm, 1, 2)', 50)} as w from (select person_id as id, {D.std('name')} as nm from registry) z) p using (id)", LHS)
 def _(s, d):
     rows = records(fixtures.build(s, d, "registry"), "person_id")
@@ -272,10 +301,10 @@ def _(s, d):
     return bloom.from_bits(bloom.to_bits(registry(s, d), SPEC).select("id", "bits"), SPEC).select("id", "w_name", "w_birth", "w_city")
 
 
-@add("anonymised", f"select id as person_id, sha256(coalesce(block, '{NONE}')) as block, w_name, w_birth, w_city, {ones_sql('lhs')} as ones from lhs", LHS)
+@add("anonymised", f"select id as person_id, sha256('{SECRET}' || coalesce(block, '{NONE}')) as block, w_name, w_birth, w_city, {ones_sql('lhs')} as ones from lhs", LHS)
 def _(s, d):
     rows = records(fixtures.build(s, d, "registry"), "person_id").withColumnRenamed("id", "person_id")
-    return longs(bloom.anonymise(rows, SPEC, "person_id", F.coalesce("block", F.lit(NONE))).drop("has"))
+    return longs(bloom.anonymise(rows, SPEC, "person_id", F.coalesce("block", F.lit(NONE)), SECRET).drop("has"))
 
 
 @add("fill_stats", " union all ".join(f"select '{f}' as field, cast({w} as bigint) as width, avg(bit_count(w_{f})) as mean_ones, avg(bit_count(w_{f})) / {w} as fill, power(avg(bit_count(w_{f})) / {w}, 2) as expected_fp from lhs" for f, w in SPEC.fields), LHS)
@@ -283,7 +312,7 @@ def _(s, d):
     return longs(bloom.fill_stats(registry(s, d), SPEC))
 
 
-@add("suggest_width")
+@add("suggest_width", "select n, p, cast(bits as bigint) as bits, cast(greatest(1, round(bits / n * ln(2))) as bigint) as k from (select n, p, ceil(-n * ln(p) / power(ln(2), 2)) as bits from (select unnest([8, 20, 40])::bigint as n) a cross join (select unnest([0.01, 0.1, 0.3])::double as p) b) z")
 def _(s, d):
     return s.createDataFrame([(n, p, *bloom.suggest_width(n, p)) for n in (8, 20, 40) for p in (0.01, 0.1, 0.3)], "n long, p double, bits long, k long")
 
@@ -350,7 +379,7 @@ def sample(s, d, r: int):
     keys = s.read.parquet(f"{d}/nation.parquet").where(F.col("n_regionkey") == r).select(F.col("n_nationkey").alias("nation"))
     left = registry(s, d, more=("nation",)).where("block is not null").join(F.broadcast(keys), "nation", "left_semi").drop("nation")
     right = fixtures.build(s, d, "admitted").where("outsider = 0").join(F.broadcast(keys.withColumnRenamed("nation", "true_nation")), "true_nation", "left_semi")
-    return left, encoded(records(right, "admission_id"))
+    return left, filters(right, "admission_id")
 
 
 def sample_ctes(r: int) -> str:
@@ -401,6 +430,40 @@ def _(s, d):
     return longs(linkage.probabilistic(registry(s, d), admitted(s, d), missing="wildcard"))
 
 
+YEARS = f"lhs as materialized (select s.*, substr(g.birth, 1, 4) as yr from {side_sql('registry', 'person_id')} s join registry g on g.person_id = s.id), rhs as materialized (select s.*, substr(g.birth, 1, 4) as yr from {side_sql('admitted', 'admission_id')} s join admitted g on g.admission_id = s.id)"
+FALLBACK = "(l.block = r.block or (l.block is null or r.block is null) and l.yr = r.yr)"
+
+
+def by_fallback(s, d, **kw):
+    year = {"fallback": F.substring("birth", 1, 4)}
+    return linkage.probabilistic(registry(s, d, tokens=year), admitted(s, d, tokens=year), missing="fallback_key", **kw)
+
+
+@add("full_linkage_fallback_key", f"select * from {pairs_sql(on=FALLBACK)} p", YEARS)
+def _(s, d):
+    """Where a city is missing, the year of birth is the block."""
+    return longs(by_fallback(s, d))
+
+
+@add("full_linkage_wildcard_shuffled", f"select * from {pairs_sql(on=WILD)} p", BOTH)
+def _(s, d):
+    """A missing city meets all, with no side broadcast."""
+    return longs(linkage.probabilistic(registry(s, d), admitted(s, d), missing="wildcard", strategy="shuffle"))
+
+
+def empty_sql(on: str) -> str:
+    held = lambda s, i: f"({s}.has & {1 << i}) <> 0"
+    h = " + ".join(f"case when {held('l', i)} and {held('r', i)} then cast(bit_count(l.{w} & r.{w}) as bigint) else 0 end" for i, w in enumerate(WORDS))
+    ones = lambda s: " + ".join(f"case when {held(s, i)} then cast(bit_count({s}.{w}) as bigint) else 0 end" for i, w in enumerate(WORDS))
+    return f"(select id_l, id_r, h, a, b, cast((20000 * h) // (a + b) as bigint) as score, {class_sql()} as class from (select l.id as id_l, r.id as id_r, {h} as h, {ones('l')} as a, {ones('r')} as b from lhs l join rhs r on {on}) z where a + b > 0 and 20000 * h >= 9000 * (a + b))"
+
+
+@add("full_linkage_empty", f"select * from {empty_sql(WILD)} p", BOTH)
+def _(s, d):
+    """A missing city meets every block and has no bits."""
+    return longs(linkage.probabilistic(registry(s, d), admitted(s, d), missing="wildcard", policy="empty"))
+
+
 def drop_sql(on: str) -> str:
     both = lambda i: f"((l.has & r.has) & {1 << i}) <> 0"
     h = " + ".join(f"case when {both(i)} then cast(bit_count(l.{w} & r.{w}) as bigint) else 0 end" for i, w in enumerate(WORDS))
@@ -501,13 +564,31 @@ def _(s, d):
      f"lhs as materialized (select s.*, substr(g.birth, 1, 4) as yr from {side_sql('registry', 'person_id')} s join registry g on g.person_id = s.id), rhs as materialized (select s.*, substr(g.birth, 1, 4) as yr from {side_sql('admitted', 'admission_id')} s join admitted g on g.admission_id = s.id), p1 as materialized (select * from {pairs_sql(on='l.block = r.block')} p)")
 def _(s, d):
     """By city first, then by year of birth for those that are left: the second key finds people who moved."""
-    left = encoded(records(fixtures.build(s, d, "registry").withColumn("yr", F.substring("birth", 1, 4)), "person_id", ("yr",)), more=("yr",))
-    right = encoded(records(fixtures.build(s, d, "admitted").withColumn("yr", F.substring("birth", 1, 4)), "admission_id", ("yr",)), more=("yr",))
+    left, right = registry(s, d, tokens={"yr": F.substring("birth", 1, 4)}), admitted(s, d, tokens={"yr": F.substring("birth", 1, 4)})
     first = lambda l, r: linkage.probabilistic(l, r, missing="none")
     second = lambda l, r: linkage.probabilistic(l.withColumn("block", F.col("yr")), r.withColumn("block", F.col("yr")), missing="none")
     return linkage.passes(left, right, [first, second]).select("id_l", "id_r", "score", "pass")
 
 
+def recall_sql(pairs: str, name: str) -> str:
+    return f"select '{name}' as way, (select count(*) from {pairs} x) as pairs, count(p.id_l) as kept, count(p.id_l) / count(*) as recall from {TRUTH_SQL} t left join {pairs} p using (id_l, id_r)"
+
+
+@add("missing_city_recall", " union all ".join(recall_sql(p, n) for n, p in (("own_block", pairs_sql(on=OWN)), ("wildcard", pairs_sql(on=WILD)), ("wildcard_drop", drop_sql(WILD)), ("wildcard_empty", empty_sql(WILD)), ("fallback_key", pairs_sql(on=FALLBACK)), ("fallback_key_drop", drop_sql(FALLBACK)))), YEARS)
+def _(s, d):
+    """What each way with missing cities finds of the known pairs."""
+    l, r, t = registry(s, d), admitted(s, d), truth(s, d)
+    ways = {
+        "own_block": linkage.probabilistic(l, r), "wildcard": linkage.probabilistic(l, r, missing="wildcard"), "wildcard_drop": linkage.probabilistic(l, r, missing="wildcard", policy="pairwise_drop"),
+        "wildcard_empty": linkage.probabilistic(l, r, missing="wildcard", policy="empty"), "fallback_key": by_fallback(s, d), "fallback_key_drop": by_fallback(s, d, policy="pairwise_drop"),
+    }
+    out = None
+    for name, pairs in ways.items():
+        one = evaluate.prf(pairs, t).select(F.lit(name).alias("way"), (F.col("tp") + F.col("fp")).alias("pairs"), F.col("tp").alias("kept"), "recall")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 LOWCUT = drop_sql(WILD).replace("9000 *", "8000 *")
 
 
@@ -525,12 +606,15 @@ def _(s, d):
     return linkage.assign(_low(s, d), "mutual").select("id_l", "id_r", "score")
 
 
-@add("assign_greedy")
+@add("assign_greedy", """select id_l, id_r, score from walk where taken""", f"""{BOTH}, queue as materialized (select id_l, id_r, score, row_number() over (order by score desc, id_l, id_r) as n from {LOWCUT} p),
+ walk as (select cast(0 as bigint) as n, cast([] as bigint[]) as ls, cast([] as bigint[]) as rs, cast(null as bigint) as id_l, cast(null as bigint) as id_r, cast(null as bigint) as score, false as taken union all
+ select q.n, case when free then list_append(ls, q.id_l) else ls end, case when free then list_append(rs, q.id_r) else rs end, q.id_l, q.id_r, q.score, free from (select w.ls, w.rs, q.*, not list_contains(w.ls, q.id_l) and not list_contains(w.rs, q.id_r) as free from walk w join queue q on q.n = w.n + 1) q)""", recursive=True)
 def _(s, d):
     return linkage.assign(_low(s, d), "greedy").select("id_l", "id_r", "score")
 
 
-@add("link_components")
+@add("link_components", "select node, min(other) as root from reach group by node", f"""{BOTH}, edges as materialized (select id_l as u, id_r + 1000000000 as v from {LOWCUT} p), twoway as materialized (select u, v from edges union select v, u from edges),
+ reach as (select u as node, u as other from twoway union select r.node, t.v from reach r join twoway t on t.u = r.other)""", recursive=True)
 def _(s, d):
     edges = _low(s, d).select(F.col("id_l").alias("u"), (F.col("id_r") + 1_000_000_000).alias("v"))
     return linkage.components(edges)
@@ -556,6 +640,29 @@ def _(s, d):
 CHILDREN = f"(select admission_id as id, (case when truth_person % 2 = 0 then truth_person - 1 else truth_person + 1 end) as guardian, city from admitted where truth_person % 7 = 0 and outsider = 0)"
 
 
+HOME = BloomSpec((("name", 50), ("city", 20)))
+
+
+def home_sql(rel: str) -> str:
+    return f"(select id, block, {word_sql('nm', 50)} as w_name, {word_sql('block', 20)} as w_city from (select id, {D.std('name')} as nm, nullif({D.std("coalesce(city, '')")}, '') as block from {rel}) z where block is not null)"
+
+
+_HOMES = f"""(select id_l, id_r, cast((20000 * h) // (a + b) as bigint) as score from (select l.id as id_l, r.id as id_r, {' + '.join(f'cast(bit_count(l.{w} & r.{w}) as bigint)' for w in ('w_name', 'w_city'))} as h,
+ {' + '.join(f'cast(bit_count(l.{w}) as bigint)' for w in ('w_name', 'w_city'))} as a, {' + '.join(f'cast(bit_count(r.{w}) as bigint)' for w in ('w_name', 'w_city'))} as b
+ from {home_sql('(select person_id as id, name, city from registry)')} l join {home_sql(f'(select c.id, g.name, c.city from {CHILDREN} c join registry g on g.person_id = c.guardian)')} r on l.block = r.block) z where a + b > 0 and 20000 * h >= 9000 * (a + b))"""
+
+
+@add("household_pass", f"""select b.id_r, g.household_id, b.id_l as guardian, b.score, n.members from (select *, row_number() over (partition by id_r order by score desc, id_l) as place from {_HOMES} p) b
+ join registry g on g.person_id = b.id_l join (select household_id, count(*) as members from registry group by household_id) n on n.household_id = g.household_id where b.place = 1""")
+def _(s, d):
+    """Children without documents: the guardian's name and the city on the form, linked by filters, find the family."""
+    reg = fixtures.build(s, d, "registry")
+    form = fixtures.build(s, d, "admitted").where("truth_person % 7 = 0 and outsider = 0").select("admission_id", "city", F.when(F.col("truth_person") % 2 == 0, F.col("truth_person") - 1).otherwise(F.col("truth_person") + 1).alias("guardian"))
+    form = form.join(reg.select(F.col("person_id").alias("guardian"), "name"), "guardian")
+    home = lambda rows, rid: preprocess(rows, FieldMap(name="name", city="city"), HOME, rid, SECRET)
+    return linkage.household_pass(home(form, "admission_id"), home(reg, "person_id"), reg.select(F.col("person_id").alias("id"), "household_id"), HOME)
+
+
 @add("household_links", f"""select c.id as admission_id, g.household_id, count(*) as members from {CHILDREN} c join registry g0 on g0.person_id = c.guardian join registry g on {D.std('g.name')} = {D.std('g0.name')} group by all""")
 def _(s, d):
     """Children without documents: the guardian's name finds the family."""
@@ -563,7 +670,7 @@ def _(s, d):
     reg = fixtures.build(s, d, "registry")
     named = kids.join(reg.select(F.col("person_id").alias("guardian"), standardize.text(F.col("name")).alias("guardian_name")), "guardian")
     families = reg.select("household_id", standardize.text(F.col("name")).alias("guardian_name"))
-    return F.broadcast(named).join(families, "guardian_name").groupBy("admission_id", "household_id").agg(F.count("*").alias("members"))
+    return linkage.small(named).join(families, "guardian_name").groupBy("admission_id", "household_id").agg(F.count("*").alias("members"))
 
 
 # ------------------------------------------------------------------------------------------------- blocking
@@ -594,12 +701,31 @@ def _(s, d):
     return fixtures.build(s, d, "registry").select("person_id", phonetic.soundex(F.split(standardize.text(F.col("name")), " ")[0]).alias("code"))
 
 
-@add("metaphone_keys")
+_DOUBLES = [(f"{c}{c}+", c) for c in "ABCDEFGHIJKLMNOPQRSTUVWXYZ0"]
+
+
+def metaphone_sql(x: str) -> str:
+    """Without looking around: what a rule looks at is captured and put back."""
+    v = "([IEY])"
+    heads = [("[^A-Z]+", ""), ("^(KN|GN|PN)", "N"), ("^AE", "E"), ("^WR", "R"), ("^X", "S"), ("^WH", "W"), ("MB$", "M")]
+    sounds = [("SCH", "SK"), ("CIA|TIA|TIO", "X"), ("SH|CH", "X"), ("TH", "0"), ("PH", "F"), (f"C{v}", r"S\1"), ("C", "K"), (f"DG{v}", r"J\1"), (f"G{v}", r"J\1"), ("GH", ""), ("Q", "K"), ("V", "F"), ("Z", "S")]
+    weak = [("W([^AEIOU]|$)", r"\1"), ("Y([^AEIOU]|$)", r"\1"), ("([AEIOU])H([^AEIOU]|$)", r"\1\2")]
+    x = chain_sql(x, [*heads, *(p for p in _DOUBLES if p[1] not in "AEIOU0"), *sounds, *weak])
+    return chain_sql(f"(substr({x}, 1, 1) || regexp_replace(substr({x}, 2), '[AEIOU]', '', 'g'))", _DOUBLES)
+
+
+def phonetic_pt_sql(x: str) -> str:
+    steps = [("[^A-Z]+", ""), ("Y", "I"), ("BL|BR", "B"), ("PH", "F"), ("GL|GR|MG|NG|RG", "G"), ("GE|GI|RJ|MJ|NJ", "J"), ("CE|CI|CH|CS|RS|TS|X|Z|SH", "S"), ("Q|CA|CO|CU|CK|C", "K"), ("LH", "L"),
+             ("AO|AUM|GM|MD|OM|ON|N|RM", "M"), ("PR", "P"), ("L|R$", "R"), ("TL|TR|CT|RT|ST|PT|LT", "T"), ("W|U", "V"), ("H", ""), ("[AEIO]", "")]
+    return chain_sql(x, [*steps, *_DOUBLES])
+
+
+@add("metaphone_keys", f"select person_id, {metaphone_sql('n')} as code from (select person_id, {D.std('name')} as n from registry) z")
 def _(s, d):
     return fixtures.build(s, d, "registry").select("person_id", phonetic.metaphone(standardize.text(F.col("name"))).alias("code"))
 
 
-@add("phonetic_pt_keys")
+@add("phonetic_pt_keys", f"select person_id, {phonetic_pt_sql('n')} as code from (select person_id, {D.std('name')} as n from registry) z")
 def _(s, d):
     return fixtures.build(s, d, "registry").select("person_id", phonetic.phonetic_pt(standardize.text(F.col("name"))).alias("code"))
 
@@ -615,7 +741,14 @@ def _keys():
     return {"city": F.col("block"), "birth": F.col("birth"), "soundex_year": F.concat(phonetic.soundex(first), F.substring("birth", 1, 4)), "metaphone": phonetic.metaphone(first), "phonetic_pt": phonetic.phonetic_pt(last)}
 
 
-@add("blocking_quality")
+def _keyed_sql(rel: str, rid: str) -> str:
+    return f"""select {rid} as id, nullif({D.std("coalesce(city, '')")}, '') as city, birth, {soundex_sql('first')} || substr(birth, 1, 4) as soundex_year, {metaphone_sql('first')} as metaphone, {phonetic_pt_sql('last')} as phonetic_pt
+ from (select *, split_part(nm, ' ', 1) as first, split_part(nm, ' ', -1) as last from (select *, {D.std("coalesce(name, '')")} as nm from {rel}) y) z"""
+
+
+@add("blocking_quality", " union all ".join(f"""select '{n}' as scheme, pairs, kept, 1 - pairs / (cast((select count(*) from kl) as double) * (select count(*) from kr)) as reduction, kept / (select count(*) from {TRUTH_SQL} t) as completeness, kept / pairs as quality
+ from (select count(*) as pairs, count(t.id_l) as kept from (select l.id as id_l, r.id as id_r from kl l join kr r on l.{n} = r.{n}) c left join {TRUTH_SQL} t using (id_l, id_r)) z""" for n in ("city", "birth", "soundex_year", "metaphone", "phonetic_pt")),
+     f"kl as materialized ({_keyed_sql('registry', 'person_id')}), kr as materialized ({_keyed_sql('admitted', 'admission_id')})")
 def _(s, d):
     left, right = _people(s, d)
     n, m, t, out = left.count(), right.count(), truth(s, d), None
@@ -634,7 +767,7 @@ def _(s, d):
     return evaluate.blocking_quality(got, truth(s, d), left.count(), right.count())
 
 
-@add("block_stats", "select l.block, m, n, m * n as comparisons from (select block, count(*) as m from lhs group by block) l join (select block, count(*) as n from rhs group by block) r on l.block = r.block", BOTH)
+@add("block_stats", f"select sha256('{SECRET}' || l.block) as block, m, n, m * n as comparisons from (select block, count(*) as m from lhs group by block) l join (select block, count(*) as n from rhs group by block) r on l.block = r.block", BOTH)
 def _(s, d):
     return blocking.stats(registry(s, d), admitted(s, d))
 
@@ -684,7 +817,24 @@ def _(s, d):
     return longs(prune.by_prefix(registry(s, d), admitted(s, d)))
 
 
-@add("lsh_links")
+def lsh_sql() -> str:
+    """Pairs that agree on all bits of some band: equal masked words."""
+    bands = []
+    for spots in prune.bands(SPEC):
+        masks = {w: sum(1 << p for x, p in spots if x == w) for w in WORDS}
+        bands.append("(" + " and ".join(f"l.{w} & {m} = r.{w} & {m}" for w, m in masks.items() if m) + ")")
+    return pairs_sql(on="(" + " or ".join(bands) + ")")
+
+
+@add("lsh_recall", f"select count(*) as exhaustive, count(k.id_l) as found, count(k.id_l) / count(*) as recall from {pairs_sql()} p left join {lsh_sql()} k using (id_l, id_r)", BOTH)
+def _(s, d):
+    """How many of all pairs that reach the cut the sampled bits find."""
+    l, r = registry(s, d), admitted(s, d)
+    p = evaluate.prf(prune.lsh(l, r), baselines.exhaustive(l, r))
+    return p.select((F.col("tp") + F.col("fn")).alias("exhaustive"), F.col("tp").alias("found"), "recall")
+
+
+@add("lsh_links", f"select * from {lsh_sql()} p", BOTH)
 def _(s, d):
     return longs(prune.lsh(registry(s, d), admitted(s, d)))
 
@@ -694,6 +844,36 @@ def _(s, d):
     return baselines.dense_kernel(registry(s, d), admitted(s, d))
 
 
+@add("dense_kernel_file_links", f"select id_l, id_r, h, a, b from {pairs_sql()} p", BOTH)
+def _(s, d):
+    """The kernel fed from files of bit lines, written beforehand, its lines dealt to four threads."""
+    paths = []
+    for side, rows in (("left", registry(s, d)), ("right", admitted(s, d))):
+        paths.append(shared.new_path(s, f"bits-{side}"))
+        flat.write_bits(bloom.to_bits(rows, SPEC), paths[-1])
+    return baselines.dense_kernel_files(s, *paths, threads=4)
+
+
+@add("encode_kernel", "select id, w_name, w_birth, w_city from lhs", LHS)
+def _(s, d):
+    """Filter building by the array kernel."""
+    return baselines.encode_kernel(records(fixtures.build(s, d, "registry"), "person_id"), SPEC)
+
+
+@add("group_kernel", "select segment, count(*) as persons from registry group by segment")
+def _(s, d):
+    """Mart grouping by the array kernel: counts per batch, summed by the engine."""
+    return baselines.group_kernel(fixtures.build(s, d, "registry"), "segment").withColumnRenamed("n", "persons")
+
+
+@add("pruning_candidates", f"""select 'exhaustive' as way, (select count(*) from lhs) * (select count(*) from rhs) as candidates
+ union all select 'length', count(*) from lhs l join rhs r on {ones_sql('r')} between ceil({ones_sql('l')} * 9000 / 11000.0) and floor({ones_sql('l')} * 11000 / 9000.0)
+ union all select 'fields', count(*) from lhs l join rhs r on {ones_sql('r')} between ceil({ones_sql('l')} * 9000 / 11000.0) and floor({ones_sql('l')} * 11000 / 9000.0) and 20000 * ({' + '.join(f'least(bit_count(l.{w}), bit_count(r.{w}))' for w in WORDS)}) >= 9000 * ({ones_sql('l')} + {ones_sql('r')})""", BOTH)
+def _(s, d):
+    """Pairs left to compare after each bound."""
+    return prune.candidates(registry(s, d), admitted(s, d), SPEC)
+
+
 @add("row_map_links", f"select id_l, id_r from {pairs_sql()} p", sample_ctes(0))
 def _(s, d):
     return baselines.row_map(*sample(s, d, 0))
@@ -747,7 +927,7 @@ _PAIR = "from lhs l join rhs r on l.block = r.block"
  select l.id as id_l, r.id as id_r, {' + '.join(f'bit_count((l.{w} & (l.{w} >> 1)) & (r.{w} & (r.{w} >> 1)))' for w in WORDS)} as bh, {' + '.join(f'bit_count(l.{w} & (l.{w} >> 1))' for w in WORDS)} as ba, {' + '.join(f'bit_count(r.{w} & (r.{w} >> 1))' for w in WORDS)} as bb,
  2.0 * bit_count(l.w_name & r.w_name) / (bit_count(l.w_name) + bit_count(r.w_name)) as fn, 2.0 * bit_count(l.w_birth & r.w_birth) / (bit_count(l.w_birth) + bit_count(r.w_birth)) as fb, 2.0 * bit_count(l.w_city & r.w_city) / (bit_count(l.w_city) + bit_count(r.w_city)) as fc {_PAIR}) z""", BOTH)
 def _(s, d):
-    l, r = registry(s, d).alias("l"), F.broadcast(admitted(s, d).alias("r"))
+    l, r = registry(s, d).alias("l"), linkage.small(admitted(s, d)).alias("r")
     x, y = [F.col(f"l.{w}") for w in WORDS], [F.col(f"r.{w}") for w in WORDS]
     return l.join(r, F.col("l.block") == F.col("r.block")).select(F.col("l.id").alias("id_l"), F.col("r.id").alias("id_r"), F.round(similarity.dice_bitgram(x, y), 9).alias("bitgram"), F.round(similarity.field_dice(x, y)[0], 9).alias("name_dice"), F.round(similarity.weighted_dice(x, y, (50, 40, 20)), 9).alias("weighted"))
 
@@ -755,7 +935,7 @@ def _(s, d):
 @add("edit_similarity", f"""select l.id as id_l, r.id as id_r, round(1.0 - levenshtein(l.n, r.n) / cast(greatest(length(l.n), length(r.n)) as double), 9) as edit from (select person_id as id, {D.std('name')} as n, birth from registry) l join (select admission_id as id, {D.std('name')} as n, birth from admitted) r on l.birth = r.birth""")
 def _(s, d):
     left, right = _people(s, d)
-    return left.alias("l").join(F.broadcast(right.alias("r")), F.col("l.birth") == F.col("r.birth")).select(F.col("l.id").alias("id_l"), F.col("r.id").alias("id_r"), F.round(similarity.edit(F.col("l.name"), F.col("r.name")), 9).alias("edit"))
+    return left.alias("l").join(linkage.small(right).alias("r"), F.col("l.birth") == F.col("r.birth")).select(F.col("l.id").alias("id_l"), F.col("r.id").alias("id_r"), F.round(similarity.edit(F.col("l.name"), F.col("r.name")), 9).alias("edit"))
 
 
 # ------------------------------------------------------------------------------------------------- documents and embeddings as records
@@ -783,7 +963,7 @@ _EMB = "(select vec_id as id, " + ", ".join(f"cast(list_sum(list_transform(range
 def _(s, d):
     bits = lambda a: F.aggregate(F.sequence(F.lit(0), F.lit(31)), F.lit(0).cast("long"), lambda acc, i: acc.bitwiseOR(F.when(F.element_at("embedding", i + (a + 1)) > 0, F.call_function("shiftleft", F.lit(1).cast("long"), i)).otherwise(F.lit(0).cast("long"))))
     rows = s.read.parquet(f"{d}/embeddings.parquet").select(F.col("vec_id").alias("id"), bits(0).alias("w_lo"), bits(32).alias("w_hi")).withColumn("ones", (F.bit_count("w_lo") + F.bit_count("w_hi")).cast("int"))
-    return longs(prune.multibit(rows, rows, EMB_SPEC, lo=7000, depth=6)).where("id_l < id_r")
+    return longs(prune.multibit(rows, rows, EMB_SPEC, lo=7000, depth=6, extra=F.col("l.id") < F.col("r.id")))
 
 
 # ------------------------------------------------------------------------------------------------- marts
@@ -819,6 +999,14 @@ def _(s, d):
     return cohort.flag_beneficiary(_mart(s, d), fixtures.build(s, d, "payments"), 2000).select("admission_id", "truth_person", "person_id", "nis", "segment", "income", "beneficiary")
 
 
+@add("mart_written", f"select admission_id, person_id, segment from {MART} m where segment is not null", BOTH)
+def _(s, d):
+    """The mart written by segment and read back."""
+    path = shared.new_path(s, "mart")
+    sinks.write_mart(_mart(s, d).where("segment is not null").select("admission_id", "person_id", "segment"), path, "segment")
+    return s.read.parquet(path).select("admission_id", "person_id", "segment")
+
+
 @add("incidence_by_benefit", """select segment, beneficiary, count(*) as persons, cast(sum(c) as bigint) as cases, sum(c) * 100000.0 / count(*) as per_100k from (select r.segment, exists (select 1 from payments p where p.nis = r.nis and p.year = 2000) as beneficiary, case when exists (select 1 from admissions a where a.truth_person = r.person_id and a.diagnosis = 'error') then 1 else 0 end as c from registry r) z group by cube (segment, beneficiary)""")
 def _(s, d):
     cases = cohort.select(fixtures.build(s, d, "admissions"), 2000, "error").select(F.col("truth_person").alias("person_id")).distinct().withColumn("is_case", F.lit(True))

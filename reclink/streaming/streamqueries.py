@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from reclink.plans import fixtures, linkqueries
+from reclink.sources import shared
+
 from . import linkstream
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -33,9 +35,7 @@ def _events(s: SparkSession, d: str) -> DataFrame:
 
 
 def _run(df: DataFrame, mode: str = "append") -> DataFrame:
-    s = df.sparkSession
-    shared = s.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.mkdtemp(prefix="reclink-stream-")
-    out = linkstream.run_to_memory(df, "stream_" + uuid.uuid4().hex[:12], f"{shared}/stream-{uuid.uuid4().hex}", mode)
+    out = linkstream.run_to_memory(df, "stream_" + uuid.uuid4().hex[:12], shared.new_path(df.sparkSession, "stream"), mode)
     return out.withColumns({c: F.col(c).cast("timestamp_ntz") for c, t in out.dtypes if t == "timestamp"})
 
 
@@ -71,16 +71,42 @@ def _(s, d):
     return _run(linkstream.running_registry(_events(s, d)), "update")
 
 
-@add("stream_linkage")
+#: Three files: most rows, some more, and rows that arrive late, from all over the time range.  The watermark that a
+#: batch drops late rows by is the one that the batch before it began to evict by.
+SECOND_SQL, LATE_SQL = "event_id % 10 = 1", "event_id % 10 = 0"
+
+
+@add("stream_late", f"""with first as (select date_trunc('day', max(ts) - interval 1 day) as mark from events where not ({SECOND_SQL}) and not ({LATE_SQL})), last as (select date_trunc('day', max(ts) - interval 1 day) as mark from events)
+ select time_bucket(interval 1 day, ts) as start, event_type, count(*) as n from events, first, last
+ where time_bucket(interval 1 day, ts) < last.mark and (not ({LATE_SQL}) or time_bucket(interval 1 day, ts) >= first.mark) group by all""")
+def _(s, d):
+    """Daily counts in append mode: a file that comes late adds nothing to days that the watermark has passed."""
+    events = s.read.parquet(f"{d}/events.parquet")
+    path = shared.new_path(s, "events")
+    for part in (f"not ({SECOND_SQL}) and not ({LATE_SQL})", SECOND_SQL, LATE_SQL):
+        events.where(part).coalesce(1).write.mode("append").parquet(path)  # files of one part each, to arrive one by one
+    arriving = linkstream.read_events(s, path).withColumn("ts", F.col("ts").cast("timestamp"))
+    return _run(linkstream.windows(arriving, "1 day"))
+
+
+@add("stream_mart", "select event_id, user_id, event_type from events")
 def _(s, d):
-    """Admissions that arrive as a stream, encoded and scored against the registry."""
-    from reclink.functions import bloom, standardize
-    from reclink.plans import fixtures, linkqueries
+    """Events written batch by batch to an idempotent mart; the first batch comes twice, as after a failure."""
+    path = shared.new_path(s, "mart")
+    rows = _events(s, d).select("event_id", "user_id", "event_type")
+    for _ in range(2):  # a new checkpoint each time: the batches are numbered from 0 again
+        linkstream.run_to_mart(rows, path, shared.new_path(s, "mart-checkpoint"))
+    return s.read.parquet(path).select("event_id", "user_id", "event_type")
+
+
+_ARRIVING = "(select e.event_id, f.name, f.birth, t.n_name as city from events e join filled f on f.k = e.user_id join nation t on t.n_nationkey = f.nation2 where e.event_type = 'error')"
 
+
+@add("stream_linkage", fixtures.oracle(f"select id_l, id_r, score from {linkqueries.pairs_sql(on='l.block = r.block')} p", f"{linkqueries.LHS}, rhs as materialized (select * from {linkqueries.side_sql(_ARRIVING, 'event_id')} s)"))
+def _(s, d):
+    """Admissions that arrive as a stream, anonymised and scored against the registry."""
     people = fixtures.build(s, d, "filled")
     cities = s.read.parquet(f"{d}/nation.parquet").select(F.col("n_nationkey").alias("nation2"), F.col("n_name").alias("city"))
-    static = people.join(F.broadcast(cities), "nation2").select(F.col("k").alias("user_id"), "name", "birth", "city")
+    static = people.join(F.broadcast(cities), "nation2").select(F.col("k").alias("user_id"), "name", "birth", "city")  # a row per nation
     arriving = _events(s, d).where("event_type = 'error'").select("event_id", "user_id").join(static, "user_id")
-    rows = arriving.select(F.col("event_id").alias("id"), "name", "birth", standardize.text(F.col("city")).alias("city")).withColumn("block", F.col("city"))
-    filters = bloom.encode_record(rows, linkqueries.SPEC, ["id", "block"])
-    return _run(linkstream.link(filters, linkqueries.registry(s, d).where("block is not null")))
+    return _run(linkstream.link(linkqueries.filters(arriving, "event_id"), linkqueries.registry(s, d).where("block is not null")))

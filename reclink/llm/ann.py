@@ -9,9 +9,10 @@ asked for.  Equal vectors are one class that keeps its ``k + 1`` smallest ids, a
 Leaves and the queries that visit them meet in a join on the leaf; rows travel in packed blocks, and a crowded leaf is
 many blocks by salt.  The tree is the only thing broadcast and does not grow with the table.
 
-Edge cases: vectors that are null, empty, zero or hold null or non-finite components, or are not of the most frequent
-size, take no part; with fewer candidates than k all are returned; ties go to the smaller id; repeated rows with one id
-are one candidate; an empty table gives no rows.
+Edge cases: vectors that are null, empty, zero or hold null or non-finite components, or have no id, take no part;
+vectors of different sizes have no cosine, each size is a tree of its own; with fewer candidates than k all are returned;
+ties go to the smaller id; rows with one id are one candidate, with the best of their scores; an empty table gives no
+rows; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -86,58 +87,62 @@ class Tree:
             work += [(kid, rows[at == c]) for c, kid in enumerate(self.kids[node]) if (at == c).any()]
         return out
 
-    def walk(self, q: np.ndarray, most: int) -> list[int]:
-        """Leaves in best-bin-first order, ``most`` of them."""
-        queue, seen = [(0.0, 0)], []
-        while queue and len(seen) < most:
+    def walk(self, q: np.ndarray, most: int, held: dict[int, int] | None = None, least: int = 0) -> list[int]:
+        """Leaves in best-bin-first order, ``most`` of them; more until they hold ``least`` ids, if ``held`` says how many
+        each holds."""
+        queue, seen, ids = [(0.0, 0)], [], 0
+        while queue and (len(seen) < most or held is not None and ids < least):
             _, node = heapq.heappop(queue)
             centres = self.centres[node]
             if centres is None:
                 seen.append(self.leaf_no[node])
+                ids += held.get(seen[-1], 0) if held else 0
                 continue
             for kid, d in zip(self.kids[node], ((centres - q) ** 2).sum(1).tolist()):
                 heapq.heappush(queue, (d, kid))
         return seen
 
 
-def _best(scores: np.ndarray, ids: list[np.ndarray], k: int) -> list[tuple[float, int]]:
-    """The k best (score, id) of classes with these scores, ties to the smaller id."""
+def _best(q: np.ndarray, x: np.ndarray, scores: np.ndarray, ids: list[np.ndarray], k: int) -> list[tuple[float, int]]:
+    """The k best (score, id) of classes, ties to the smaller id.  ``scores`` come from a matrix product, whose last digits
+    depend on its shape, so that those that could be among the best are summed again, each by itself."""
     if len(scores) > k:
-        cut = np.partition(scores, len(scores) - k)[len(scores) - k]
-        some = np.flatnonzero(scores >= cut)
+        some = np.flatnonzero(scores >= np.partition(scores, len(scores) - k)[len(scores) - k] - 1e-12)
     else:
         some = np.arange(len(scores))
-    return sorted(((float(scores[i]), int(v)) for i in some for v in ids[i]), key=lambda x: (-x[0], x[1]))[:k]
+    again = (x[some] * q).sum(axis=1)
+    return sorted(((float(s), int(v)) for s, i in zip(again, some) for v in ids[i]), key=lambda x: (-x[0], x[1]))[:k]
 
 
-_LEAF_BLOCK = "leaf long, ids binary, counts binary, x binary"
+_LEAF_BLOCK = "leaf long, salt long, ids binary, counts binary, x binary"
 
 
-def _bundle(rows: DataFrame, width: int) -> DataFrame:
-    """(leaf, salt, ids array<long>, embedding) -> packed blocks of one leaf each."""
+def _bundle(rows: DataFrame) -> DataFrame:
+    """(leaf, salt, ids array<long>, embedding), sorted by leaf and salt -> a packed block of each."""
 
     def run(batches):
-        held: dict[int, list] = {}
+        base.release()
+        held: list = []
+        now = None
 
-        def out(leaf):
-            ids, xs = zip(*held.pop(leaf))
+        def out():
+            ids, xs = zip(*held)
             flat = np.array([v for i in ids for v in i], dtype=np.int64)
-            row = (leaf, flat.tobytes(), np.array([len(i) for i in ids], dtype=np.int64).tobytes(), np.stack(xs).astype("<f8").tobytes())
-            kinds = (pa.int64(), pa.binary(), pa.binary(), pa.binary())
+            row = (*now, flat.tobytes(), np.array([len(i) for i in ids], dtype=np.int64).tobytes(), np.stack(xs).astype("<f8").tobytes())
+            kinds = (pa.int64(), pa.int64(), pa.binary(), pa.binary(), pa.binary())
             return pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip(row, kinds)], names=[f.split()[0] for f in _LEAF_BLOCK.split(", ")])
 
         for b in batches:
             if not b.num_rows:
                 continue
-            x = vectors.matrix(b.column(2))
-            for leaf, ids, v in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), x):
-                for other in [h for h in held if h != leaf]:  # rows come sorted by leaf
-                    yield out(other)
-                held.setdefault(leaf, []).append((ids, v))
-                if len(held[leaf]) >= width:
-                    yield out(leaf)
-        for leaf in list(held):
-            yield out(leaf)
+            for leaf, salt, ids, v in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist(), vectors.matrix(b.column(3))):
+                if held and now != (leaf, salt):
+                    yield out()
+                    held = []
+                now = (leaf, salt)
+                held.append((ids, v))
+        if held:
+            yield out()
 
     return rows.mapInArrow(run, _LEAF_BLOCK)
 
@@ -146,34 +151,54 @@ def search(rows: DataFrame, queries: DataFrame, k: int = 5, recall: float = RECA
     """query_id, rank, vec_id, score: for each row of ``queries`` the ``k`` nearest rows found, without itself."""
     spark = rows.sparkSession
     base.ship(spark)
-    all_rows = vectors.keyed(rows, id_col, vec_col)
-    d = vectors.modal_size(all_rows)
-    fits = (F.size("embedding") == d) & F.col("class").isNotNull()
+    all_rows = vectors.keyed(rows, id_col, vec_col).where("h1 is not null and vec_id is not null")
     # the k + 1 smallest ids of each class; a hot class sends no more than that from each task
-    ranked = all_rows.where(fits & F.col("vec_id").isNotNull()).withColumn("r", F.row_number().over(W.partitionBy("class").orderBy("vec_id"))).where(F.col("r") <= k + 1)
-    classes = base.materialize(ranked.groupBy("class").agg(F.sort_array(F.collect_set("vec_id")).alias("ids"), F.first("embedding").alias("embedding")), "classes")
-    asked = base.materialize(vectors.keyed(queries, id_col, vec_col).where(fits & F.col("vec_id").isNotNull()).select("vec_id", "class", "embedding"), "queries")
-    n = classes.count()
-    if not n:
+    ranked = all_rows.withColumn("r", F.row_number().over(W.partitionBy("h1", "h2").orderBy("vec_id"))).where(F.col("r") <= k + 1)
+    classes = ranked.groupBy("h1", "h2").agg(F.sort_array(F.collect_set("vec_id")).alias("ids"), F.first("embedding").alias("embedding"))
+    classes = base.materialize(classes.withColumn("class", F.monotonically_increasing_id()), "classes")  # numbered once, as written
+    asked = vectors.keyed(queries, id_col, vec_col).where("h1 is not null and vec_id is not null").select("vec_id", "h1", "h2")
+    asked = base.materialize(asked.join(classes.select("h1", "h2", "class"), ["h1", "h2"]).select("vec_id", "class"), "queries")
+    order = [F.desc("score"), F.asc("near")]
+    out = None
+    for d in vectors.sizes(classes):
+        found = _search(classes.where(F.size("embedding") == d), asked, d, k, recall)
+        found = found.withColumn("r", F.row_number().over(W.partitionBy("class").orderBy(*order))).where(F.col("r") <= k + 1)
+        found = found.groupBy("class").agg(F.collect_list(F.struct("near", "score")).alias("near"))  # k + 1 of each
+        out = found if out is None else out.union(found)
+    if out is None:
         return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
+    out = asked.join(out, "class").select(F.col("vec_id").alias("query_id"), F.explode("near").alias("x")).where("x.near <> query_id")
+    out = out.groupBy("query_id", F.col("x.near").alias("near")).agg(F.max("x.score").alias("score"))  # an id may stand for several vectors
+    out = out.withColumn("rank", F.row_number().over(W.partitionBy("query_id").orderBy(*order))).where(F.col("rank") <= k)
+    return out.select("query_id", "rank", F.col("near").alias("vec_id"), "score")
+
+
+def _search(classes: DataFrame, asked: DataFrame, d: int, k: int, recall: float) -> DataFrame:
+    """class, near, score: for each class of ``asked``, of size ``d``, candidates with the k + 1 best among them."""
+    spark = classes.sparkSession
+    n = classes.count()
     sample = vectors.sample(classes)
     tree = Tree(sample, max(1, n // LEAF_ROWS))
     sent = spark.sparkContext.broadcast(tree)
 
     def place(batches):
+        base.release()
         for b in batches:
             if b.num_rows:
                 leaf = sent.value.assign(vectors.unit(vectors.matrix(b.column(2))))
                 yield pa.RecordBatch.from_arrays([*b.columns, pa.array(leaf)], names=["class", "ids", "embedding", "leaf"])
 
-    placed = base.materialize(classes.mapInArrow(place, "class long, ids array<long>, embedding array<double>, leaf long"), "placed")
+    placed = base.materialize(classes.select("class", "ids", "embedding").mapInArrow(place, "class long, ids array<long>, embedding array<double>, leaf long"), "placed")
     visits = calibrate(placed, tree, sample, k, recall)
-    # blocks of a leaf, by salt so that none grows with the table
-    sizes = placed.groupBy("leaf").agg(F.count("*").alias("n"))  # a row per leaf
-    salted = placed.join(F.broadcast(sizes), "leaf").withColumn("salt", F.pmod(F.xxhash64("class"), F.ceil(F.col("n") / BLOCK)))
-    blocks = _bundle(salted.repartition("leaf", "salt").sortWithinPartitions("leaf", "salt").select("leaf", "ids", "embedding"), BLOCK)
+    sizes = placed.groupBy("leaf").agg(F.count("*").alias("n"), F.sum(F.size("ids")).alias("ids"))
+    known = sizes.collect()  # a row per leaf: bounded by the tree
+    told_leaves = spark.sparkContext.broadcast(({r["leaf"]: r["ids"] for r in known}, {r["leaf"]: -(-r["n"] // BLOCK) for r in known}))
+    # a crowded leaf is dealt into several blocks; a query that visits it meets each of them
+    salted = placed.join(F.broadcast(sizes.select("leaf", "n")), "leaf").withColumn("salt", F.pmod(F.xxhash64("class"), F.ceil(F.col("n") / BLOCK)))
+    blocks = _bundle(salted.repartition("leaf", "salt").sortWithinPartitions("leaf", "salt").select("leaf", "salt", "ids", "embedding"))
 
     def ask(batches):
+        held, parts = told_leaves.value
         for b in batches:
             if not b.num_rows:
                 continue
@@ -181,16 +206,16 @@ def search(rows: DataFrame, queries: DataFrame, k: int = 5, recall: float = RECA
             names = b.column(0).to_numpy(zero_copy_only=False)
             by: dict[int, list[int]] = {}
             for i, q in enumerate(x):
-                for leaf in sent.value.walk(q, visits):
+                for leaf in sent.value.walk(q, visits, held, k + 2):
                     by.setdefault(leaf, []).append(i)
-            parts = [(leaf, r[at : at + BLOCK]) for leaf, r in by.items() for at in range(0, len(r), BLOCK)]
+            sets = [(leaf, salt, r[at : at + BLOCK]) for leaf, r in by.items() for salt in range(parts.get(leaf, 0)) for at in range(0, len(r), BLOCK)]
             yield pa.RecordBatch.from_arrays(
-                [pa.array([p[0] for p in parts], pa.int64()), pa.array([names[p[1]].tobytes() for p in parts], pa.binary()), pa.array([x[p[1]].astype("<f8").tobytes() for p in parts], pa.binary())],
-                names=["leaf", "q_names", "q_x"],
+                [pa.array([s[0] for s in sets], pa.int64()), pa.array([s[1] for s in sets], pa.int64()), pa.array([names[s[2]].tobytes() for s in sets], pa.binary()), pa.array([x[s[2]].astype("<f8").tobytes() for s in sets], pa.binary())],
+                names=["leaf", "salt", "q_names", "q_x"],
             )
 
-    wanted = asked.groupBy("class").agg(F.first("embedding").alias("embedding"))
-    met = blocks.join(wanted.mapInArrow(ask, "leaf long, q_names binary, q_x binary"), "leaf").select("q_names", "q_x", "ids", "counts", "x")
+    wanted = classes.join(asked.select("class").distinct(), "class", "left_semi").select("class", "embedding")
+    met = blocks.join(wanted.mapInArrow(ask, "leaf long, salt long, q_names binary, q_x binary"), ["leaf", "salt"]).select("q_names", "q_x", "ids", "counts", "x")
 
     def compare(batches):
         best: dict[int, list[tuple[float, int]]] = {}
@@ -199,9 +224,9 @@ def search(rows: DataFrame, queries: DataFrame, k: int = 5, recall: float = RECA
                 names = np.frombuffer(r["q_names"], dtype=np.int64)
                 ends = np.cumsum(np.frombuffer(r["counts"], dtype=np.int64))
                 ids = np.split(np.frombuffer(r["ids"], dtype=np.int64), ends[:-1])
-                got = np.frombuffer(r["q_x"], dtype="<f8").reshape(-1, d) @ vectors.unit(np.frombuffer(r["x"], dtype="<f8").reshape(-1, d)).T
-                for name, s in zip(names.tolist(), got):
-                    best[name] = sorted(best.get(name, []) + _best(s, ids, k + 1), key=lambda x: (-x[0], x[1]))[: k + 1]
+                q, x = np.frombuffer(r["q_x"], dtype="<f8").reshape(-1, d), vectors.unit(np.frombuffer(r["x"], dtype="<f8").reshape(-1, d))
+                for name, row, s in zip(names.tolist(), q, q @ x.T):
+                    best[name] = sorted(best.get(name, []) + _best(row, x, s, ids, k + 1), key=lambda x: (-x[0], x[1]))[: k + 1]
                 if len(best) > 50_000:
                     yield told(best)
                     best = {}
@@ -211,14 +236,7 @@ def search(rows: DataFrame, queries: DataFrame, k: int = 5, recall: float = RECA
         flat = [(q, i, s) for q, xs in best.items() for s, i in xs]
         return pa.RecordBatch.from_arrays([pa.array([f[0] for f in flat], pa.int64()), pa.array([f[1] for f in flat], pa.int64()), pa.array([f[2] for f in flat], pa.float64())], names=["class", "near", "score"])
 
-    order = [F.desc("score"), F.asc("near")]
-    found = met.mapInArrow(compare, "class long, near long, score double")
-    found = found.withColumn("r", F.row_number().over(W.partitionBy("class").orderBy(*order))).where(F.col("r") <= k + 1)
-    found = found.groupBy("class").agg(F.collect_list(F.struct("near", "score")).alias("near"))  # k + 1 of each
-    out = asked.select("vec_id", "class").join(found, "class").select(F.col("vec_id").alias("query_id"), F.explode("near").alias("x")).where("x.near <> query_id")
-    out = out.select("query_id", F.col("x.near").alias("near"), F.col("x.score").alias("score")).dropDuplicates(["query_id", "near"])
-    out = out.withColumn("rank", F.row_number().over(W.partitionBy("query_id").orderBy(*order))).where(F.col("rank") <= k)
-    return out.select("query_id", "rank", F.col("near").alias("vec_id"), "score")
+    return met.mapInArrow(compare, "class long, near long, score double")
 
 
 def calibrate(placed: DataFrame, tree: Tree, sample: np.ndarray, k: int, recall: float) -> int:

@@ -1,19 +1,25 @@
 """Embedding near-duplicates by an epsilon grid order join.
 
-Method: equal vectors collapse into classes.  Unit vectors are turned to their principal axes; cells of width epsilon on
-the leading ones order them lexicographically.  The ordered sequence is cut into blocks; blocks whose boxes are further
-apart than epsilon are never joined.  Two blocks are joined by halving the longer sequence interval again and again,
-skipping pairs of intervals whose boxes are provably distant; short intervals are compared by a matrix product.  A
-block's rows travel as one packed row, so the work is a join of block numbers, split by blocks and not by values: one
+Method: equal vectors collapse into classes.  Unit vectors are turned to their principal axes; cells of half epsilon on
+the leading ones order them lexicographically.  The ordered sequence is cut into blocks; blocks whose boxes (on all
+axes) are further apart than epsilon are never joined.  Two blocks are joined by halving the longer sequence interval
+again and again, skipping pairs of intervals whose boxes are provably distant.  In short intervals, the leading
+components and the length of the rest bound each product from above, which skips nearly all rows; only those left are
+compared by whole products, and where rounding could decide, on the original vectors.  A block's rows travel as one packed row, so the work is a join of block numbers, split by blocks and not by values: one
 crowded cell is many blocks.  What a join of blocks sends on is sums per vector and a spanning forest, never all pairs.
 
-Edge cases: vectors that are null, empty, zero or hold null or non-finite components, or are not of the most frequent
-size, link with nothing; repeated rows are vectors of their own; an empty table gives no rows.
+How much is skipped depends on the vectors: boxes skip much where vectors lie in clusters and little where they fill
+space evenly, as the given ones do; the bound then still spares nearly all whole products, but every pair of blocks meets.
+
+Edge cases: vectors that are null, empty, zero or hold null or non-finite components link with nothing; vectors of
+different sizes have no cosine, each size is joined by itself; repeated rows are vectors of their own; a row without an
+id counts as a link and is kept unless linked; an empty table gives no rows; extra columns are ignored.
 """
 
 from __future__ import annotations
 
 import math
+from collections.abc import Callable
 
 import numpy as np
 import pyarrow as pa
@@ -22,7 +28,9 @@ from pyspark.sql import functions as F
 
 from . import base, graph, vectors
 
-BLOCK, LEAF, GRID_DIMS, BOX_DIMS = 2048, 128, 8, 16
+BLOCK, LEAF, GRID_DIMS = 4096, 512, 8
+#: Leading axes on which rows of short intervals are held apart before their whole products are taken.
+LEAD = 16
 NEAR = 1e-9
 
 
@@ -40,36 +48,62 @@ def _apart(a: np.ndarray, b: np.ndarray) -> float:
     return float(gap @ gap)
 
 
-def ego_join(x: np.ndarray, y: np.ndarray | None, cut: float):
+def _bound(x: np.ndarray) -> np.ndarray:
+    """Rows whose dot products are never below those of ``x``: the leading components and the length of the rest."""
+    rest = np.sqrt((x[:, LEAD:] ** 2).sum(axis=1, keepdims=True))
+    return np.ascontiguousarray(np.concatenate([x[:, :LEAD], rest], axis=1), dtype=np.float32)
+
+
+def _boxes(x: np.ndarray):
+    """Boxes of intervals of rows, each made once."""
+    made: dict[tuple[int, int], np.ndarray] = {}
+
+    def box(lo: int, hi: int) -> np.ndarray:
+        if (lo, hi) not in made:
+            made[lo, hi] = np.stack([x[lo:hi].min(axis=0), x[lo:hi].max(axis=0)])
+        return made[lo, hi]
+
+    return box
+
+
+def ego_join(x: np.ndarray, y: np.ndarray | None, cut: float, exact: Callable[[int, int], float] | None = None, seen: list[int] | None = None):
     """Index pairs of unit rows with a dot product of ``cut`` or more, as arrays per leaf; ``y`` None joins x with itself.
 
-    Yields (rows of x, rows of y, matrix of matches).  Rows are in grid order, so halves of an interval are compact.
+    Yields (rows of x, rows of y, matrix of matches).  Rows are in grid order, so halves of an interval are compact.  In
+    a leaf, whole products are taken of rows that some partner may reach by its leading components and the length of the
+    rest.  ``exact`` gives the product of a row of x and one of y where rounding could decide; ``seen`` counts pairs of
+    rows in all and those whose whole product was taken.
     """
     eps2 = (2 - 2 * cut) * (1 + 1e-9) + 1e-12
     own = y is None
     y = x if own else y
-
-    def box(m, lo, hi):
-        part = m[lo:hi]
-        return np.stack([part.min(axis=0), part.max(axis=0)])
-
+    exact = exact or (lambda i, j: math.fsum(x[i] * y[j]))
+    box_x, most_x = _boxes(x), _bound(x)
+    box_y, most_y = (box_x, most_x) if own else (_boxes(y), _bound(y))
     stack = [((0, len(x)), (0, len(y)))] if len(x) and len(y) else []
     while stack:
         (a, b), (c, d) = stack.pop()
         if own and d <= a:
             continue
-        if (a, b) != (c, d) and _apart(box(x, a, b), box(y, c, d)) > eps2:
+        if (a, b) != (c, d) and _apart(box_x(a, b), box_y(c, d)) > eps2:
             continue
         if b - a <= LEAF and d - c <= LEAF:
-            got = x[a:b] @ y[c:d].T
-            close = np.argwhere(np.abs(got - cut) < NEAR)
+            may = most_x[a:b] @ most_y[c:d].T >= cut - 1e-5
+            if own and a == c:
+                may = np.triu(may, 1)
+            i, j = a + np.flatnonzero(may.any(axis=1)), c + np.flatnonzero(may.any(axis=0))
+            if not len(i):
+                continue
+            got = x[i] @ y[j].T
             match = got >= cut
-            for i, j in close:
-                match[i, j] = math.fsum(x[a + i] * y[c + j]) >= cut
+            for k, m in np.argwhere(np.abs(got - cut) < NEAR):
+                match[k, m] = exact(int(i[k]), int(j[m])) >= cut
             if own and a == c:
-                match = np.triu(match, 1)
+                match &= i[:, None] < j[None, :]
+            if seen is not None:
+                seen[1] += match.size
             if match.any():
-                yield np.arange(a, b), np.arange(c, d), match
+                yield i, j, match
             continue
         if b - a >= d - c:
             m = (a + b) // 2
@@ -80,6 +114,8 @@ def ego_join(x: np.ndarray, y: np.ndarray | None, cut: float):
         else:
             m = (c + d) // 2
             stack += [((a, b), (c, m)), ((a, b), (m, d))]
+    if seen is not None:
+        seen[0] += len(x) * len(y)
 
 
 def _forest(match: np.ndarray, left: np.ndarray, right: np.ndarray) -> list[tuple[int, int]]:
@@ -97,6 +133,23 @@ def _forest(match: np.ndarray, left: np.ndarray, right: np.ndarray) -> list[tupl
     return [(int(named[i]), int(named[k])) for i, k in enumerate(labels) if i != k]
 
 
+def _meet(blocks: DataFrame, cut: float) -> DataFrame:
+    """(a, b): pairs of blocks whose leading cells meet and whose boxes are no further apart than epsilon."""
+    eps = math.sqrt(2 - 2 * cut)
+    cell = lambda x, by: (F.floor(F.element_at(x, 1) / eps) + by).cast("int")
+    one = blocks.select(F.col("block").alias("a"), F.col("lo").alias("lo_a"), F.col("hi").alias("hi_a"), F.explode(F.sequence(cell("lo", -1), cell("hi", 1))).alias("c"))
+    two = blocks.select(F.col("block").alias("b"), F.col("lo").alias("lo_b"), F.col("hi").alias("hi_b"), F.explode(F.sequence(cell("lo", 0), cell("hi", 0))).alias("c"))
+    gaps = "transform(sequence(0, size(lo_a) - 1), i -> greatest(0D, lo_a[i] - hi_b[i], lo_b[i] - hi_a[i]))"
+    far = F.expr(f"aggregate({gaps}, 0D, (s, g) -> s + g * g)")
+    return one.join(two, "c").where((F.col("a") <= F.col("b")) & (far <= (2 - 2 * cut) * (1 + 1e-9) + 1e-12)).select("a", "b").distinct()
+
+
+def _cosine(a: np.ndarray, b: np.ndarray) -> float:
+    """Of original vectors, rounded once."""
+    a, b = a / np.abs(a).max(), b / np.abs(b).max()
+    return math.fsum(a * b) / math.sqrt(math.fsum(a * a) * math.fsum(b * b))
+
+
 def links(classes: DataFrame, cut: float, d: int, block: int = BLOCK) -> DataFrame:
     """(u, v, w): rows with v are edges of a spanning forest, rows without it are link counts of u to add up."""
     spark = classes.sparkSession
@@ -106,10 +159,11 @@ def links(classes: DataFrame, cut: float, d: int, block: int = BLOCK) -> DataFra
     lead = min(GRID_DIMS, d)
 
     def place(batches):
+        base.release()
         for b in batches:
             if b.num_rows:
                 y = vectors.unit(vectors.matrix(b.column(2))) @ axes.value
-                cells = np.floor(y[:, :lead] / eps).astype(np.int64) + 128
+                cells = np.floor(y[:, :lead] * (2 / eps)).astype(np.int64) + 128  # two cells to epsilon
                 key = pa.array([bytes(r) for r in np.clip(cells, 0, 255).astype(np.uint8)], pa.binary())
                 yield pa.RecordBatch.from_arrays([*b.columns, key, pa.array(y[:, 0])], names=["class", "n", "embedding", "cell", "y0"])
 
@@ -127,7 +181,7 @@ def links(classes: DataFrame, cut: float, d: int, block: int = BLOCK) -> DataFra
             t = pa.Table.from_batches(held)
             x = vectors.matrix(t.column("embedding"))
             y = vectors.unit(x) @ axes.value
-            lo, hi = y.min(axis=0)[:BOX_DIMS], y.max(axis=0)[:BOX_DIMS]
+            lo, hi = y.min(axis=0), y.max(axis=0)
             row = (part * 100_000 + made, t.column("class").to_numpy().tobytes(), t.column("n").to_numpy().tobytes(), x.astype("<f8").tobytes(), lo.tolist(), hi.tolist())
             kinds = (pa.int64(), pa.binary(), pa.binary(), pa.binary(), pa.list_(pa.float64()), pa.list_(pa.float64()))
             return pa.RecordBatch.from_arrays([pa.array([v], k) for v, k in zip(row, kinds)], names=["block", "names", "sizes", "x", "lo", "hi"])
@@ -143,30 +197,25 @@ def links(classes: DataFrame, cut: float, d: int, block: int = BLOCK) -> DataFra
             yield out()
 
     blocks = base.materialize(ordered.mapInArrow(bundle, "block long, names binary, sizes binary, x binary, lo array<double>, hi array<double>"), "blocks")
-    # blocks meet if their leading cells do and their boxes are near
-    cell = lambda x, by: (F.floor(F.element_at(x, 1) / eps) + by).cast("int")
-    one = blocks.select(F.col("block").alias("a"), F.col("lo").alias("lo_a"), F.col("hi").alias("hi_a"), F.explode(F.sequence(cell("lo", -1), cell("hi", 1))).alias("c"))
-    two = blocks.select(F.col("block").alias("b"), F.col("lo").alias("lo_b"), F.col("hi").alias("hi_b"), F.explode(F.sequence(cell("lo", 0), cell("hi", 0))).alias("c"))
-    gaps = "transform(sequence(0, size(lo_a) - 1), i -> greatest(0D, lo_a[i] - hi_b[i], lo_b[i] - hi_a[i]))"
-    far = F.expr(f"aggregate({gaps}, 0D, (s, g) -> s + g * g)")
-    met = one.join(two, "c").where((F.col("a") <= F.col("b")) & (far <= (2 - 2 * cut) * (1 + 1e-9) + 1e-12)).select("a", "b").distinct()
+    met = _meet(blocks, cut)
     side = lambda s: blocks.select(F.col("block").alias(s), *(F.col(c).alias(f"{c}_{s}") for c in ("names", "sizes", "x")))
     both = met.join(side("a"), "a").join(side("b"), "b").select("a", "b", *(f"{c}_{s}" for s in "ab" for c in ("names", "sizes", "x")))
 
     def join(batches):
         for b in batches:
             for r in b.to_pylist():
-                names, sizes, rows = [], [], []
+                names, sizes, given, rows = [], [], [], []
                 for s in "ab":
                     names.append(np.frombuffer(r[f"names_{s}"], dtype=np.int64))
                     sizes.append(np.frombuffer(r[f"sizes_{s}"], dtype=np.int64))
-                    rows.append(vectors.unit(np.frombuffer(r[f"x_{s}"], dtype="<f8").reshape(-1, d)) @ axes.value)
+                    given.append(np.frombuffer(r[f"x_{s}"], dtype="<f8").reshape(-1, d))
+                    rows.append(vectors.unit(given[-1]) @ axes.value)
                 own = r["a"] == r["b"]
                 total = [np.zeros(len(x), dtype=np.int64) for x in sizes]
                 if own:
                     total[1] = total[0]
                 edges: set[tuple[int, int]] = set()
-                for i, j, match in ego_join(rows[0], None if own else rows[1], cut):
+                for i, j, match in ego_join(rows[0], None if own else rows[1], cut, lambda i, j: _cosine(given[0][i], given[1][j])):  # noqa: B023
                     total[0][i] += match @ sizes[1][j]
                     total[1][j] += match.T @ sizes[0][i]
                     edges.update(_forest(match, names[0][i], names[1][j]))
@@ -186,18 +235,21 @@ def links(classes: DataFrame, cut: float, d: int, block: int = BLOCK) -> DataFra
 def near_duplicates(rows: DataFrame, cut: float = 0.95, id_col: str = "vec_id", vec_col: str = "embedding") -> DataFrame:
     """vec_id, n_links, component_id, kept: vectors linked at a cosine of ``cut`` or more."""
     all_rows = vectors.keyed(rows, id_col, vec_col)
-    d = vectors.modal_size(all_rows)
-    own = F.when(F.size("embedding") == d, F.col("class"))
-    named = base.materialize(all_rows.select("vec_id", own.alias("class")), "vectors")
-    classes = all_rows.where((F.col("class").isNotNull()) & (F.size("embedding") == d)).groupBy("class").agg(F.min("vec_id").alias("first"), F.count("*").alias("n"), F.first("embedding").alias("embedding"))
-    classes = base.materialize(classes, "classes")
-    found = base.materialize(links(classes, cut, d), "links")
+    named = base.materialize(all_rows.select("vec_id", "h1", "h2"), "vectors")
+    classes = all_rows.where("h1 is not null").groupBy("h1", "h2").agg(F.min("vec_id").alias("first"), F.count("*").alias("n"), F.first("embedding").alias("embedding"))
+    classes = base.materialize(classes.withColumn("class", F.monotonically_increasing_id()), "classes")  # numbered once, as written
+    found = None
+    for d in vectors.sizes(classes):
+        part = base.materialize(links(classes.where(F.size("embedding") == d), cut, d), "links")
+        found = part if found is None else found.union(part)
+    if found is None:
+        return named.select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"), F.lit(True).alias("kept"))
     counts = found.where("v is null").groupBy(F.col("u").alias("class")).agg(F.sum("w").alias("w"))
     roots = graph.components(found.where("v is not null").select("u", "v"))
-    joined = classes.select("class", "first", "n").join(roots, F.col("class") == F.col("node"), "left").select("class", "first", "n", F.coalesce("root", "class").alias("root"))
+    joined = classes.select("class", "h1", "h2", "first", "n").join(roots, F.col("class") == F.col("node"), "left").select("class", "h1", "h2", "first", "n", F.coalesce("root", "class").alias("root"))
     least = joined.groupBy("root").agg(F.min("first").alias("component_id"))
-    told = joined.join(least, "root").join(counts, "class", "left").select("class", "component_id", (F.col("n") - 1 + F.coalesce("w", F.lit(0))).alias("n_links")).where("n_links > 0")
-    done = named.join(told, "class", "left").select("vec_id", F.coalesce("n_links", F.lit(0)).alias("n_links"), F.coalesce("component_id", "vec_id").alias("component_id"))
+    told = joined.join(least, "root").join(counts, "class", "left").select("h1", "h2", "component_id", (F.col("n") - 1 + F.coalesce("w", F.lit(0))).alias("n_links")).where("n_links > 0")
+    done = named.join(told, ["h1", "h2"], "left").select("vec_id", F.coalesce("n_links", F.lit(0)).alias("n_links"), F.coalesce("component_id", "vec_id").alias("component_id"))
     return done.withColumn("kept", F.coalesce(F.col("vec_id") == F.col("component_id"), F.lit(True)))
 
 

@@ -16,16 +16,15 @@ def valid(name: str = "embedding"):
 
 
 def keyed(rows: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding") -> DataFrame:
-    """vec_id, embedding (null where it takes no part) and class, a 64-bit name of the vector's components."""
-    return rows.select(F.col(id_col).cast("long").alias("vec_id"), F.when(valid(vec_col), F.col(vec_col).cast("array<double>")).alias("embedding")).withColumn(
-        "class", F.when(F.col("embedding").isNotNull(), F.xxhash64("embedding"))
-    )
+    """vec_id, embedding (null where it takes no part) and h1, h2: a 128-bit name of the vector's components."""
+    own = rows.select(F.col(id_col).cast("long").alias("vec_id"), F.when(valid(vec_col), F.col(vec_col).cast("array<double>")).alias("embedding"))
+    name = lambda *x: F.when(F.col("embedding").isNotNull(), F.xxhash64(*x))
+    return own.withColumn("h1", name("embedding")).withColumn("h2", name(F.lit(7), "embedding"))
 
 
-def modal_size(rows: DataFrame) -> int:
-    """The most frequent number of components; vectors of another size have no cosine with these and take no part."""
-    top = rows.where("class is not null").groupBy(F.size("embedding").alias("d")).agg(F.count("*").alias("n")).orderBy(F.desc("n"), "d").limit(1).collect()
-    return top[0]["d"] if top else 0
+def sizes(classes: DataFrame) -> list[int]:
+    """The numbers of components that vectors have, in order; a cosine exists between vectors of one size only."""
+    return [r["d"] for r in classes.groupBy(F.size("embedding").alias("d")).agg(F.lit(1)).orderBy("d").collect()]
 
 
 def sample(classes: DataFrame, most: int = SAMPLE_ROWS) -> np.ndarray:

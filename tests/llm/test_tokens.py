@@ -162,6 +162,46 @@ def test_language_held_out(spark, small):
     assert all(zlib.crc32(str(r["doc_id"]).encode()) % 5 == 0 and 0 <= r["score"] <= 1 for r in got)
 
 
+def test_language_scores_equal_brute_force(spark, tiny):
+    """Each word's probability summed over its segmentations one place at a time, for every text of the table."""
+    docs = spark.read.parquet(f"{tiny}/documents.parquet")
+    model = langid.train(docs)
+    prob = {p: row for p, row in zip(model.pieces, model.prob)}
+    known: dict = {}
+
+    def word(w):
+        if w not in known:
+            ways = [np.ones(len(model.langs))]
+            for e in range(1, len(w) + 1):
+                parts = [ways[e - k] * prob[w[e - k : e]] for k in range(1, min(16, e) + 1) if w[e - k : e] in prob]
+                if w[e - 1] not in prob:
+                    parts.append(ways[e - 1] * model.prob[-1])
+                ways.append(sum(parts))
+            known[w] = np.log(ways[-1])
+        return known[w]
+
+    want = {}
+    for r in docs.select("doc_id", "text").collect():
+        ws = langid.real_words(r["text"])
+        s = sum((word(w) for w in ws), model.prior)
+        want[r["doc_id"]] = (model.langs[int(np.argmax(s))], float(1 / np.exp(s - s.max()).sum())) if ws else ("und", 0.0)
+    got = {r["doc_id"]: (r["lang_pred"], r["score"]) for r in langid.predict(docs, model).collect()}
+    assert got.keys() == want.keys()
+    assert all(got[i][0] == want[i][0] and abs(got[i][1] - want[i][1]) < 1e-9 for i in want)
+
+
+def test_expected_uses_add_up():
+    """Each word's expected uses spell the word: pieces' lengths, weighted, add up to its length."""
+    pieces = langid.pieces_of(langid.default_vocabulary())
+    prob = np.random.default_rng(3).dirichlet(np.ones(len(pieces)), 2).T
+    prob = np.vstack([prob, np.full((1, 2), 1e-8)])
+    words = ["▁therefore", "▁straße", "▁漢字", "▁" + "ab" * 300]
+    counts = np.array([[3.0, 1.0], [0.0, 2.0], [1.0, 1.0], [2.0, 0.0]])
+    _, used = langid.forward(words, langid.Lattice(pieces), prob, counts)
+    lengths = np.array([*map(len, pieces), 1.0])
+    assert np.allclose(lengths @ used, np.array([len(w) for w in words]) @ counts)
+
+
 def test_language_edges(spark, docs, small):
     model = langid.train(spark.read.parquet(f"{small}/documents.parquet"))
     got = {r["doc_id"]: r["lang_pred"] for r in langid.predict(docs, model).collect()}
@@ -180,6 +220,46 @@ def test_quality_held_out(spark, small):
     assert all(zlib.crc32(str(r["doc_id"]).encode()) % 4 == 2 for r in rows)
 
 
+def test_quality_scores_equal_brute_force(spark, tiny):
+    """Features hashed a byte at a time with plain numbers, scored as a sum over a dict."""
+    docs = spark.read.parquet(f"{tiny}/documents.parquet")
+    weights = quality.train(docs, spark.read.parquet(f"{tiny}/labels.parquet"))
+    mask, golden = (1 << 64) - 1, 0x9E3779B97F4A7C15
+    of_byte = [int(x) for x in quality._BYTE]
+
+    def mix(x):
+        x = ((x ^ (x >> 30)) * 0xBF58476D1CE4E5B9) & mask
+        x = ((x ^ (x >> 27)) * 0x94D049BB133111EB) & mask
+        return x ^ (x >> 31)
+
+    def score(text):
+        runs = []
+        for c in text.encode():
+            kind = 1 if 97 <= c < 123 or c >= 128 else 2 if 65 <= c < 91 else 3 if 48 <= c < 58 else 0 if c in (9, 10, 11, 12, 13, 32) else 4
+            sort = (0, 1, 1, 2, 3)[kind]
+            if not runs or runs[-1][0] != sort:
+                runs.append((sort, []))
+            runs[-1][1].append((c, kind))
+        words, shapes = [], []
+        for sort, chars in runs:
+            if sort:
+                words.append(mix(sum(of_byte[c] * pow(golden | 1, k, 1 << 64) for k, (c, _) in enumerate(chars)) & mask))
+                upper, n = sum(k == 2 for _, k in chars), len(chars)
+                case = 0 if not upper else 1 + (n > 1) if upper == n else 3 if upper == 1 and chars[0][1] == 2 else 4
+                level = (0, 1, 2, 3, 4, 4, 5, 5, 6, 6, 6, 6, 7)[min(n, 12)]
+                shapes.append(mix((sort * 8 + case) * 16 + level + (1 << 40)))
+        pair = lambda a, b: mix((a * golden + b) & mask)
+        grams = [*words, *map(pair, words, words[1:]), *shapes, *map(pair, shapes, shapes[1:]), *(mix((((a * golden + b) & mask) * golden + c) & mask) for a, b, c in zip(shapes, shapes[1:], shapes[2:]))]
+        count = Counter(g >> (64 - quality.BITS) for g in grams)
+        norm = sum(count.values()) ** 0.5
+        z = float(weights[0]) + sum(float(weights[i]) * 4 * n**0.5 / norm for i, n in count.items() if i)
+        return 1 / (1 + np.exp(-min(30, max(-30, z))))
+
+    rows = {r["doc_id"]: r["text"] for r in docs.select("doc_id", "text").collect()}
+    got = {r["doc_id"]: r["score"] for r in quality.score(docs, weights).collect()}
+    assert got.keys() == rows.keys() and all(abs(got[i] - score(t or "")) < 1e-5 for i, t in rows.items())
+
+
 def test_quality_edges(spark, docs):
     labels = spark.createDataFrame([(3, 1, 0), (5, None, 0), (None, 1, 0), (5, 0, 1)], "doc_id long, quality int, toxic int")
     weights = quality.train(docs, labels)

@@ -138,10 +138,6 @@ def _gate() -> str:
     return rf"(?i)(?:\A|{NOT_WORD[:-1]})(?:{part(True)})|{part(False)}"
 
 
-#: The longest word of each keyword: any text that a rule matches holds one of these.
-GATES = tuple(sorted({max(k.split(), key=len) for r in rules() for k in r[2]}))
-
-
 def word_string(text: Column) -> Column:
     """' w1 w2 ... ': the words of a text, lower-cased, each between single blanks; ' ' where there are none."""
     inner = F.trim(F.regexp_replace(F.translate(text, UPPER, LOWER), NOT_WORD, " "))

@@ -6,6 +6,7 @@ from reclink.llm import licenses
 
 LOW = str.maketrans(licenses.UPPER, licenses.LOWER)
 WORD = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
+RULES = [(*r[:5], re.compile(r[5])) for r in licenses.rules()]
 
 
 def brute(text):
@@ -17,9 +18,7 @@ def brute(text):
         at = [i for i in range(len(w) - len(p) + 1) if w[i : i + len(p)] == p]
         starts += at
         labels |= {label} if at else set()
-    found = []
-    if any(g in (text or "").lower() for g in licenses.GATES):
-        found = [(m.start(), m.end(), p, o, lab) for o, lab, _, _, p, x in licenses.rules() for m in re.finditer(x, s)]
+    found = [(m.start(), m.end(), p, o, lab) for o, lab, _, _, p, x in RULES for m in x.finditer(s)]
     kept = [a for a in found if not any((b[2] > a[2] and b[0] <= a[0] and b[1] >= a[1]) or (b[:3] == a[:3] and b[3] < a[3]) for b in found)]
     score = max([0.5 if starts else 0.0, *(a[2] / 100 for a in kept)])
     return (len(w), len(starts), min(starts, default=None), max(starts, default=None), ",".join(sorted(labels)), ",".join(sorted(labels | {a[4] for a in kept})), score)
@@ -30,6 +29,7 @@ def rows(df):
 
 
 def test_whole_table_equals_brute_force(spark, small):
+    """Brute force runs every rule on every text."""
     docs = spark.read.parquet(f"{small}/documents.parquet").select("doc_id", "text").collect()
     assert rows(licenses.op1_licenses(spark, small)) == sorted((r["doc_id"], brute(r["text"])) for r in docs)
 
@@ -91,7 +91,6 @@ def test_keywords_stand_in_all_matches():
     for _, label, held, need, _, pattern in licenses.rules():
         for s in spellings(re._parser.parse(pattern)):
             assert need in f" {s} " and any(k in f" {s} " for k in held), (label, s)
-            assert any(g in s for g in licenses.GATES), (label, s)
 
 
 UNGATED = [
@@ -111,8 +110,3 @@ def test_rules_reach_texts_without_a_license_word(spark):
         assert got[i] <= plain(text) and bool(got[i]) == bool(plain(text)) == (text != "none of it"), text
     assert got[0] == {"proprietary"}
 
-
-def test_whole_table_without_any_gate(spark, small, monkeypatch):
-    monkeypatch.setattr(licenses, "GATES", ("",))
-    docs = spark.read.parquet(f"{small}/documents.parquet").select("doc_id", "text").collect()
-    assert rows(licenses.op1_licenses(spark, small)) == sorted((r["doc_id"], brute(r["text"])) for r in docs)

@@ -71,6 +71,38 @@ def test_ego_join_equals_all_pairs():
     assert ((own | own.T) == ((x @ x.T >= 0.9) & ~np.eye(len(x), dtype=bool))).all()
 
 
+def test_join_skips_what_is_far():
+    """Many clouds: most whole products are never taken, and no match is lost."""
+    x = clouds(2500, 8, 32, seed=2, spread=0.03)
+    x = vectors.unit(x) @ embdup.principal_axes(vectors.unit(x), 32)
+    x = x[np.lexsort(np.floor(x[:, 8 - 1 :: -1] / 0.16).T)]
+    seen, links = [0, 0], 0
+    for i, j, m in embdup.ego_join(x, None, 0.95, seen=seen):
+        links += int(m.sum())
+    want = sum(int((x[at : at + 2000] @ x.T >= 0.95).sum()) for at in range(0, len(x), 2000))
+    assert links == (want - len(x)) // 2 and len(x) == 20_000
+    assert seen[0] == len(x) ** 2 and seen[1] < 0.1 * seen[0]
+
+
+def test_blocks_apart_never_meet(spark):
+    """Vectors around far poles: blocks of different poles are not joined."""
+    rng = np.random.default_rng(6)
+    poles = vectors.unit(rng.normal(size=(6, 16)))
+    x = vectors.unit(np.repeat(poles, 60, axis=0) + rng.normal(size=(360, 16)) * 0.02)
+    blocks = spark.createDataFrame([(n, x[60 * n : 60 * n + 60].min(0).tolist(), x[60 * n : 60 * n + 60].max(0).tolist()) for n in range(6)], "block long, lo array<double>, hi array<double>")
+    assert sorted((r["a"], r["b"]) for r in embdup._meet(blocks, 0.95).collect()) == [(n, n) for n in range(6)]
+
+
+def test_sizes_are_joined_each_by_itself(spark):
+    x = clouds(6, 10, 16, seed=4).tolist()
+    rows = [(i, v) for i, v in enumerate(x)] + [(1000 + i, v[:12]) for i, v in enumerate(x)]
+    got = links_of(embdup.near_duplicates(frame(spark, rows, "double")))
+    assert {i: v for i, v in got.items() if i < 1000} == {i: v for i, v in brute_links(rows, 0.95).items() if i < 1000}
+    assert any(v[0] for i, v in got.items() if i >= 1000) and all(v[1] >= 1000 for i, v in got.items() if i >= 1000)
+    found = answers(ann.search(frame(spark, rows, "double"), frame(spark, [rows[0], rows[60]], "double")))
+    assert all((v >= 1000) == (q >= 1000) for q, near in found.items() for v, _ in near) and {len(v) for v in found.values()} == {5}
+
+
 def test_links_on_given_table(spark, tiny):
     rows = [(r[0], r[1]) for r in spark.read.parquet(f"{tiny}/embeddings.parquet").select("vec_id", "embedding").collect()]
     got = links_of(embdup.op10_embedding_neardup(spark, tiny))
@@ -118,6 +150,34 @@ def test_recall_on_given_table(spark, small):
         assert all(abs(s - exact.get(i, s)) < 1e-12 for i, s in got[q])
 
 
+def test_recall_where_leaves_are_skipped(spark):
+    """Enough vectors that a query sees a small part of the leaves, measured against all of them."""
+    x = clouds(700, 12, 16, seed=21, spread=0.25).astype(np.float32)
+    rows = [(i, v.tolist()) for i, v in enumerate(x)]
+    calls = []
+    plain = ann.calibrate
+    try:
+        ann.calibrate = lambda placed, tree, *a: calls.append((plain(placed, tree, *a), tree.n_leaves)) or calls[-1][0]
+        got = answers(ann.search(frame(spark, rows), frame(spark, rows[::50])))
+    finally:
+        ann.calibrate = plain
+    (visits, leaves), = calls
+    assert visits < leaves / 2
+    want = brute_near(rows, [i for i, _ in rows[::50]])
+    assert sum(len({i for i, _ in got[q]} & {i for _, i in want[q]}) for q in want) >= 0.9 * 5 * len(want)
+    exact = {q: {i: -s for s, i in w} for q, w in want.items()}
+    assert all(abs(s - exact[q].get(i, s)) < 1e-12 for q, near in got.items() for i, s in near)
+
+
+def test_a_walk_goes_on_until_leaves_hold_enough():
+    x = vectors.unit(clouds(40, 12, 8, seed=1))
+    tree = ann.Tree(x, 40)
+    held = dict(zip(*np.unique(tree.assign(x), return_counts=True)))
+    assert len(tree.walk(x[0], 1)) == 1
+    some = tree.walk(x[0], 1, held, 60)
+    assert sum(held[leaf] for leaf in some) >= 60 > sum(held[leaf] for leaf in some[:-1])
+
+
 def test_copies_and_ties(spark):
     x = clouds(12, 30, 16, seed=8).astype(np.float32)
     rows = [(i, v.tolist()) for i, v in enumerate(x)] + [(5000 + i, x[50].tolist()) for i in range(40)]

@@ -64,6 +64,26 @@ def test_chain_of_near_copies(spark):
     assert found(neardup.link(spark.createDataFrame(rows, "doc_id long, text string"), 2)) == brute(rows, 2)
 
 
+def test_crowded_bucket_with_outliers(spark):
+    """A large group of near copies and many texts just too far from it, each of which may have one partner in it."""
+    rng = np.random.default_rng(12)
+    base_words = [f"w{i}" for i in range(120)]
+    rows = []
+    for i in range(260):
+        words = list(base_words)
+        for p in rng.choice(120, int(rng.integers(1, 13)), replace=False):
+            words[p] = f"x{rng.integers(0, 40)}" if i % 3 else f"y{i}-{p}"
+        rows.append((1000 + i, " ".join(words)))
+    for i in range(0, 260, 9):  # near an outlier only
+        words = rows[i][1].split()
+        words[int(rng.integers(0, 120))] = f"z{i}"
+        rows.append((5000 + i, " ".join(words)))
+    want = brute(rows, 2)
+    sizes = sorted(__import__("collections").Counter(c for _, c in want.values()).values())
+    assert sizes[-1] > 40 and sum(n == 1 for n in sizes) > 10 and any(1 < n < 40 for n in sizes)
+    assert found(neardup.link(spark.createDataFrame(rows, "doc_id long, text string"), 2)) == want
+
+
 def test_repeated_rows(spark):
     rows = [(1, "a b c d"), (1, "a b c d"), (2, "a b c d"), (3, "q r s")]
     got = sorted((r["doc_id"], r["component_id"]) for r in neardup.link(spark.createDataFrame(rows, "doc_id long, text string"), 2).collect())

@@ -14,6 +14,8 @@ from reclink.functions.bloom import BloomSpec
 from . import linkage
 
 MAX_DEPTH = 12
+#: Rows that frequencies of bits are taken from.  They decide what is fast, never what is found.
+SPLIT_ROWS = 20_000
 
 
 def length_band(left: DataFrame, right: DataFrame, lo: int, cond: Column) -> DataFrame:
@@ -29,12 +31,17 @@ def fields_bound(spec: BloomSpec, lo: int) -> Column:
     return 20000 * most >= lo * (F.col("l.ones") + F.col("r.ones"))
 
 
+def bit_shares(side: DataFrame, spec: BloomSpec) -> dict[tuple[str, int], float]:
+    """The share of ``SPLIT_ROWS`` rows in which each position is set; so many rows of a few words reach the driver."""
+    rows = side.select(*spec.words).limit(SPLIT_ROWS).toArrow()
+    words = {w: rows.column(w).to_numpy() for w in spec.words}
+    return {(f"w_{f}", p): float(((words[f"w_{f}"] >> p) & 1).mean()) if rows.num_rows else 0.0 for f, w in spec.fields for p in range(w)}
+
+
 def choose_bits(side: DataFrame, spec: BloomSpec, depth: int) -> list[tuple[str, int]]:
-    """The ``depth`` positions whose frequency is nearest one half: the tree's split bits.  One aggregate, one row."""
-    spots = [(f"w_{f}", p) for f, w in spec.fields for p in range(w)]
-    row = side.agg(*(F.avg(F.col(w).bitwiseAND(F.lit(1 << p)).cast("boolean").cast("double")).alias(f"{w}_{p}") for w, p in spots)).first()
-    ranked = sorted(spots, key=lambda s: (abs((row[f"{s[0]}_{s[1]}"] or 0.0) - 0.5), s))
-    return ranked[:depth]
+    """The ``depth`` positions whose share is nearest one half: the tree's split bits."""
+    shares = bit_shares(side, spec)
+    return sorted(shares, key=lambda s: (abs(shares[s] - 0.5), s))[:depth]
 
 
 def leaf(bits: Sequence[tuple[str, int]]) -> Column:
@@ -58,7 +65,7 @@ def multibit(left: DataFrame, right: DataFrame, spec: BloomSpec = BloomSpec(), l
     h = F.col("ones") - y
     # with h = b - y common bits the left side has at least h + x bits: the best score of the leaf
     listed = own.join(F.broadcast(leaves), (20000 * h >= lo * (F.col("ones") + h + x)) & (h > 0))
-    joined = left.withColumn("leaf", leaf(bits).cast("int")).alias("l").join(listed.alias("r"), (F.col("l.leaf") == F.col("r.leaf")) & _cut(spec, lo) & (F.lit(True) if extra is None else extra))
+    joined = left.withColumn("leaf", leaf(bits).cast("int")).alias("l").join(linkage.small(listed).alias("r"), (F.col("l.leaf") == F.col("r.leaf")) & _cut(spec, lo) & (F.lit(True) if extra is None else extra))
     return _pairs(joined, spec, lo, hi)
 
 
@@ -111,12 +118,10 @@ def by_prefix(left: DataFrame, right: DataFrame, spec: BloomSpec = BloomSpec(),
 
 
 def _rarity(side: DataFrame, spec: BloomSpec) -> Column:
-    """The place of each position in the order of how often it is set, the rarest first.  One aggregate, one row."""
-    spots = [(f"w_{f}", p) for f, w in spec.fields for p in range(w)]
-    row = side.agg(*(F.sum(F.col(w).bitwiseAND(F.lit(1 << p)).cast("boolean").cast("long")).alias(f"{w}_{p}") for w, p in spots)).first()
-    order = sorted(range(len(spots)), key=lambda i: (row[f"{spots[i][0]}_{spots[i][1]}"] or 0, i))
-    place = {i: n for n, i in enumerate(order)}
-    return F.array(*(F.lit(place[i]) for i in range(len(spots))))
+    """The place of each position in the order of how often it is set, the rarest first."""
+    shares = list(bit_shares(side, spec).values())
+    place = {i: n for n, i in enumerate(sorted(range(len(shares)), key=lambda i: (shares[i], i)))}
+    return F.array(*(F.lit(place[i]) for i in range(len(shares))))
 
 
 def bands(spec: BloomSpec = BloomSpec(), n: int = 16, bits: int = 12, seed: int = 1) -> list[list[tuple[str, int]]]:

@@ -6,15 +6,17 @@ import ctypes
 import gc
 import os
 import tempfile
-import uuid
 import zipfile
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from reclink.sources.shared import discard, materialize
+
+__all__ = ["discard", "materialize"]
+
 _SHIPPED: set[str] = set()
-_OWN_DIR: dict[str, str] = {}
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -22,26 +24,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share: ``spark.checkpoint.dir``; a folder of our own only where that is unset."""
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    if named:
-        return named.rstrip("/")
-    app = spark.sparkContext.applicationId
-    if app not in _OWN_DIR:
-        _OWN_DIR[app] = "file://" + tempfile.mkdtemp(prefix="reclink-")
-    return _OWN_DIR[app]
-
-
-def materialize(df: DataFrame, label: str) -> DataFrame:
-    """Write ``df`` as Parquet into the shared folder and read it back: lineage ends there, and a lost executor
-    costs no recomputation of what came before."""
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
 def ship(spark: SparkSession) -> None:
     """Make this package importable in Python workers, wherever they run."""
     app = spark.sparkContext.applicationId
@@ -59,6 +41,22 @@ def ship(spark: SparkSession) -> None:
     _SHIPPED.add(app)
 
 
+def running(items: str, kind: str, step: str, make: str, block: int = 256) -> str:
+    """SQL: the arrays of ``make`` of each item put together, an array of ``kind``.
+
+    ``make`` sees an item x and the state acc.at before it, an int from 0 that ``step`` carries over an item x from t.  An
+    array that grows by one is copied each time, so items are worked on in blocks, whose first states come from a pass
+    over the blocks: the cost of a text does not grow with the square of its matches.
+    """
+    starts = f"""aggregate(blocks, struct(0 as at, cast(array() as array<int>) as got),
+      (acc, b) -> struct(aggregate(b, acc.at, (t, x) -> {step}) as at, concat(acc.got, array(acc.at)) as got), acc -> acc.got)"""
+    inside = f"""aggregate(b, struct(start as at, cast(array() as array<{kind}>) as got),
+      (acc, x) -> struct(element_at(transform(array(acc.at), t -> {step}), 1) as at, concat(acc.got, {make}) as got), acc -> acc.got)"""
+    cut = f"transform(sequence(0, (size(all) - 1) div {block}), i -> slice(all, i * {block} + 1, {block}))"
+    blocks = f"element_at(transform(array({items}), all -> {cut}), 1)"
+    return f"element_at(transform(array({blocks}), blocks -> flatten(zip_with(blocks, {starts}, (b, start) -> {inside}))), 1)"
+
+
 def is_train(col_name: str, modulus: int, held: int):
     """False for rows of the held-out fold: crc32 of the id as text, modulo ``modulus``, equals ``held``."""
     return F.crc32(F.col(col_name).cast("string").cast("binary")) % modulus != held

@@ -1,32 +1,5 @@
-"""Connected components by DataFrame joins: no vertex, edge or component ever goes to the driver."""
+"""Connected components of links between classes."""
 
-from __future__ import annotations
+from reclink.operators.graph import components
 
-from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
-
-from . import base
-
-
-def components(edges: DataFrame) -> DataFrame:
-    """``edges`` (u long, v long) -> (node, root): the smallest node that each node reaches.
-
-    Each round moves edges in two steps: each node's larger neighbours to its smallest one, then each node and its
-    smaller neighbours to the smallest of these.  Components stay whole, edges never grow in number, and the rounds
-    grow with the square of a component's logarithm at most.  They end when every node hangs on a root, so no component
-    is left in parts.  Edges are written to the shared folder each round.  Nulls and loops are ignored; no edges give
-    no rows.
-    """
-    stars = base.materialize(edges.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct(), "edges")
-    while True:
-        low = stars.groupBy("u").agg(F.count("*").alias("n"), F.min("v").alias("m"))
-        unsettled = low.where("n > 1").select("u").union(low.join(stars.select(F.col("v").alias("u")), "u", "left_semi").select("u"))
-        if unsettled.limit(1).count() == 0:
-            break
-        both = stars.union(stars.select("v", "u"))
-        least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-        large = base.materialize(both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct(), "edges")
-        least = large.groupBy("u").agg(F.min("v").alias("m"))
-        small = large.join(least, "u").where("v <> m").select("v", "m").union(least.select("u", "m"))
-        stars = base.materialize(small.toDF("u", "v").distinct(), "edges")
-    return stars.select(F.col("u").alias("node"), F.col("v").alias("root")).union(stars.select("v", "v").distinct())
+__all__ = ["components"]

@@ -7,8 +7,8 @@ priority is suppressed; of detections with the same interval and priority the fi
 
 All of it is DataFrame expressions: no Python runs on executors, nothing is shuffled.
 
-Edge cases: null text counts as empty; no words give n_words 0, no labels and score 0; repeated rows each give their
-row; an empty table gives no rows; extra columns are ignored.
+Edge cases: null text counts as empty; no words give n_words 0, no labels and score 0; a very long text is scanned
+whole; repeated rows each give their row; an empty table gives no rows; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -150,16 +150,13 @@ def _blanks(text: str) -> str:
 
 _BASE = "(?<= )(?:" + "|".join(p for p, _ in PHRASES) + ")(?= )"
 
+_SPAN = "struct<s:int,e:int,priority:int,rule:int,label:string>"
 #: All spans of rule r in ``words``: running sums over the text between matches and the matches.
-_SPANS = """
-aggregate(
-  zip_with(regexp_extract_all(words, r.pattern, 0), split(words, r.pattern), (m, gap) -> struct(m, gap)),
-  struct(0 as at, cast(array() as array<struct<s:int,e:int,priority:int,rule:int,label:string>>) as got),
-  (acc, x) -> if(x.m is null, acc, struct(
-    acc.at + length(x.gap) + length(x.m) as at,
-    concat(acc.got, array(struct(acc.at + length(x.gap) as s, acc.at + length(x.gap) + length(x.m) as e, r.priority as priority, r.rule as rule, r.label as label))) as got)),
-  acc -> acc.got)
-"""
+_SPANS = base.running(
+    "filter(zip_with(regexp_extract_all(words, r.pattern, 0), split(words, r.pattern), (m, gap) -> struct(length(gap) as skip, length(m) as n)), x -> x.n is not null)",
+    _SPAN, "t + x.skip + x.n",
+    "array(struct(acc.at + x.skip as s, acc.at + x.skip + x.n as e, r.priority as priority, r.rule as rule, r.label as label))",
+)
 
 
 def _suppress(found: str, tiers: list[int]) -> str:
@@ -172,7 +169,7 @@ def _suppress(found: str, tiers: list[int]) -> str:
     ordered = f"array_sort({found}, (a, b) -> case when a.s <> b.s then a.s - b.s when a.e <> b.e then b.e - a.e when a.priority <> b.priority then b.priority - a.priority else a.rule - b.rule end)"
     return f"""
 aggregate({ordered},
-  struct({ends}, cast(array() as array<struct<s:int,e:int,priority:int,rule:int,label:string>>) as got),
+  struct({ends}, cast(array() as array<{_SPAN}>) as got),
   (acc, x) -> struct({moved}, if({inside} or (size(acc.got) > 0 and {twin}), acc.got, concat(acc.got, array(x))) as got),
   acc -> acc.got)
 """

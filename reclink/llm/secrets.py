@@ -8,8 +8,9 @@ stays with a single owner looks live.
 All of it is DataFrame expressions and aggregates with map-side sums: no Python runs on executors; a value that a third
 of all rows hold is pre-aggregated per owner and repository before it is shuffled.
 
-Edge cases: null text counts as empty; a null owner counts as one owner of its own; repeated rows each give their row
-and count once as a repository; an empty table gives no rows; extra columns are ignored.
+Edge cases: null text counts as empty; a very long text is scanned whole; a null owner counts as one owner of its own;
+repeated rows each give their row and count once as a repository; an empty table gives no rows; extra columns are
+ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -43,20 +44,15 @@ KINDS = BASE_KINDS + MORE_KINDS
 EXAMPLE_OWNERS = 3
 
 
+_SPAN = "struct<s:int,e:int,kind:int,hash:bigint>"
+
+
 def _spans(kind: int, pattern: str, group: int, least: int) -> str:
     """All matches of ``pattern`` in ``text`` as structs (s, e, kind, hash): running sums over gaps and matches."""
-    value = "x.m" if group == 0 else f"regexp_extract(x.m, pat{kind}, {group})"
-    return f"""
-aggregate(
-  zip_with(m{kind}, split(text, pat{kind}), (m, gap) -> struct(m, gap)),
-  struct(0 as at, cast(array() as array<struct<s:int,e:int,kind:int,hash:bigint>>) as got),
-  (acc, x) -> if(x.m is null, acc, struct(
-    acc.at + length(x.gap) + length(x.m) as at,
-    if(length({value}) >= {least},
-       concat(acc.got, array(struct(acc.at + length(x.gap) as s, acc.at + length(x.gap) + length(x.m) as e, {kind} as kind, xxhash64({value}) as hash))),
-       acc.got) as got)),
-  acc -> acc.got)
-""".replace(f"pat{kind}", "'" + pattern.replace("\\", "\\\\").replace("'", "\\'") + "'")
+    value = "m" if group == 0 else f"regexp_extract(m, pat{kind}, {group})"
+    items = f"filter(zip_with(m{kind}, split(text, pat{kind}), (m, gap) -> struct(length(gap) as skip, length(m) as n, length({value}) as v, xxhash64({value}) as hash)), x -> x.n is not null)"
+    make = f"if(x.v >= {least}, array(struct(acc.at + x.skip as s, acc.at + x.skip + x.n as e, {kind} as kind, x.hash as hash)), cast(array() as array<{_SPAN}>))"
+    return base.running(items, _SPAN, "t + x.skip + x.n", make).replace(f"pat{kind}", "'" + pattern.replace("\\", "\\\\").replace("'", "\\'") + "'")
 
 
 def detect(docs: DataFrame, keep: list[str] | None = None) -> DataFrame:
@@ -129,23 +125,23 @@ MASK = "<secret>"
 
 
 def redact(docs: DataFrame, owner: str = "source", repository: str = "doc_id", example_owners: int = EXAMPLE_OWNERS) -> DataFrame:
-    """The same rows and columns; in ``text``, live-looking secrets are replaced by a mark, examples stay."""
-    columns = docs.columns
-    keyed = docs.withColumn("zz_of", F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit(""))))
-    found = detect(keyed.select("doc_id", "text", F.col(owner).cast("string").alias("owner"), F.col(repository).cast("string").alias("repository"), "zz_of"), ["doc_id", "owner", "repository", "zz_of"])
+    """The same rows and columns; in ``text``, live-looking secrets are replaced by a mark, examples stay.
+
+    A null text stays null; rows that repeat an id and a text are masked alike; a null id is an id of its own.
+    """
+    text = F.coalesce(F.col("text").cast("string"), F.lit(""))
+    whole = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row"), F.col("doc_id").alias("id"), F.xxhash64(text).alias("of"))
+    found = detect(docs.select(F.col("doc_id").alias("id"), "text", F.col(owner).cast("string").alias("owner"), F.col(repository).cast("string").alias("repository"), F.xxhash64(text).alias("of")), ["id", "owner", "repository", "of"])
     found = base.materialize(found.where(F.size("found") > 0), "secrets")
     verdicts = ownership(found.select(F.explode("found.hash").alias("hash"), "owner", "repository"), example_owners)
-    spans = found.groupBy("doc_id", "zz_of").agg(F.first("found").alias("found")).select("doc_id", "zz_of", F.explode("found").alias("x"))
-    live = spans.select("doc_id", "zz_of", "x", F.col("x.hash").alias("hash")).join(verdicts.where(~F.col("example")).select("hash"), "hash")
-    cut = live.groupBy("doc_id", "zz_of").agg(F.sort_array(F.collect_list(F.struct("x.s", "x.e"))).alias("zz_cut"))
-    both = keyed.join(cut, keyed["doc_id"].eqNullSafe(cut["doc_id"]) & (keyed["zz_of"] == cut["zz_of"]), "left").select(*(keyed[c] for c in columns), cut["zz_cut"])
+    spans = found.groupBy("id", "of").agg(F.first("found").alias("found")).select("id", "of", F.explode("found").alias("x"))
+    live = spans.select("id", "of", "x", F.col("x.hash").alias("hash")).join(verdicts.where(~F.col("example")).select("hash"), "hash")
+    cut = live.groupBy("id", "of").agg(F.sort_array(F.collect_list(F.struct("x.s", "x.e"))).alias("cut"))
+    both = whole.alias("w").join(cut.alias("c"), F.expr("w.id <=> c.id and w.of = c.of"), "left").select("w.row", "c.cut")
     # overlapping spans count as one: each piece of text runs from the furthest end so far to the next start
-    masked = F.expr(f"""
-aggregate(zz_cut, struct(0 as at, '' as done),
-  (acc, x) -> if(x.s >= acc.at, struct(x.e as at, concat(acc.done, substring(text, acc.at + 1, x.s - acc.at), '{MASK}') as done), struct(greatest(acc.at, x.e) as at, acc.done as done)),
-  acc -> concat(acc.done, substring(text, acc.at + 1)))
-""")
-    return both.select(*(F.when(F.col("zz_cut").isNotNull(), masked).otherwise(F.col("text")).alias("text") if c == "text" else F.col(c) for c in columns))
+    pieces = base.running("cut", "struct<lo:int,hi:int>", "greatest(t, x.e)", "if(x.s >= acc.at, array(struct(acc.at as lo, x.s as hi)), cast(array() as array<struct<lo:int,hi:int>>))")
+    masked = F.expr(f"concat(array_join(transform({pieces}, p -> substring(row.text, p.lo + 1, p.hi - p.lo)), '{MASK}'), '{MASK}', substring(row.text, array_max(transform(cut, x -> x.e)) + 1))")
+    return both.select(*(F.when(F.col("cut").isNotNull(), masked).otherwise(F.col("row.text")).alias("text") if c == "text" else F.col(f"row.`{c}`").alias(c) for c in docs.columns))
 
 
 def op4_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -244,12 +244,15 @@ def _around_hubs(spots: DataFrame, sets: _Sets, threshold: int) -> tuple[DataFra
     """
     t, whole = threshold, 100 + threshold
     held = sets.of(spots.select("class").union(spots.select("hub")))
-    with_sets = spots.join(held.withColumnRenamed("elements", "s"), "class").join(held.select(F.col("class").alias("hub"), F.col("elements").alias("p")), "hub")
-    rest = with_sets.select("hub", "class", "root", "n_shingles", F.size("p").alias("n_hub"), F.array_except("p", "s").alias("lacks"), F.array_except("s", "p").alias("besides"))
+    # a hub has more members than ``DIRECT``, so this many copies of its set are fewer than they
+    hubs = held.join(spots.select(F.col("hub").alias("class")).distinct(), "class").select(F.col("class").alias("hub"), F.col("elements").alias("p"), F.explode(F.sequence(F.lit(0), F.lit(DIRECT - 1))).alias("salt"))
+    with_sets = spots.withColumn("salt", F.pmod(F.xxhash64("class"), F.lit(DIRECT)).cast("int")).join(held.withColumnRenamed("elements", "s"), "class").join(hubs, ["hub", "salt"])
+    rest = with_sets.select("hub", "salt", "class", "root", "n_shingles", F.size("p").alias("n_hub"), F.array_except("p", "s").alias("lacks"), F.array_except("s", "p").alias("besides"))
     rest = rest.withColumn("common", F.col("n_hub") - F.size("lacks")).withColumn("over", t * (F.col("n_shingles") + F.col("n_hub")) - whole * F.col("common"))
     rest = base.materialize(rest, "rests")
     near = rest.where("over <= 0 and class <> hub").select(F.col("class").alias("u"), F.col("hub").alias("v"))
-    rest = rest.join(rest.where("over > 0").select("hub").distinct(), "hub", "left_semi")
+    far = rest.where("over > 0").select("hub").distinct().select("hub", F.explode(F.sequence(F.lit(0), F.lit(DIRECT - 1))).alias("salt"))
+    rest = rest.join(far, ["hub", "salt"], "left_semi")
     size = F.size("lacks") + F.size("besides")
     rest = rest.withColumn("r", size).withColumn("short", size - F.floor((100 * F.size("lacks") + t * F.size("besides")) / F.lit(float(whole)) + 1e-9))
     rest = rest.withColumn("long", F.when(F.col("over") > 0, F.greatest("short", size - F.ceil(F.col("over") / 100.0 - 1e-9) + 1)).otherwise(F.col("short")))
@@ -284,12 +287,15 @@ def link(docs: DataFrame, size: int = 5, threshold: int = 80, keep: Sequence[str
     near = members.where((F.col("class") != F.col("pivot")) & _alike("n_shingles", "n_pivot", threshold)).select(F.col("class").alias("a"), F.col("pivot").alias("b")).distinct()
     likely = F.slice(F.sort_array(F.collect_list(F.struct("est", "b")), asc=False), 1, 2)  # of at most BANDS pivots
     best = _plausible(near, reps, threshold).groupBy("a").agg(likely.alias("best")).select("a", F.explode("best.b").alias("b"))
-    links = base.materialize(_confirmed(base.materialize(best, "pairs"), sets, threshold), "links")
+    best = base.materialize(best, "pairs")
+    links = base.materialize(_confirmed(best, sets, threshold), "links")
+    base.discard(best)
     roots = base.materialize(graph.components(links), "roots")
     # then members of one bucket that are still apart: in small buckets each with each, in crowded ones around a hub
     placed = members.join(roots, F.col("class") == F.col("node"), "left").select("key", "class", "n_shingles", F.coalesce("root", "class").alias("root"))
     apart = placed.groupBy("key").agg(F.count("*").alias("n"), F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo < hi").select("key", "n")
     placed = base.materialize(placed.join(apart, "key"), "apart")
+    base.discard(members)
     few = placed.where(F.col("n") <= DIRECT)
     other = few.select("key", *(F.col(c).alias(f"{c}_2") for c in ("class", "n_shingles", "root")))
     direct = few.join(other, "key").where((F.col("class") < F.col("class_2")) & (F.col("root") != F.col("root_2")) & _alike("n_shingles", "n_shingles_2", threshold))
@@ -297,6 +303,7 @@ def link(docs: DataFrame, size: int = 5, threshold: int = 80, keep: Sequence[str
     to_hub, around = _around_hubs(spots, sets, threshold)
     pairs = direct.select(F.col("class").alias("a"), F.col("class_2").alias("b")).union(around).distinct()
     rest = base.materialize(_plausible(pairs, reps, threshold), "pairs")
+    base.discard(placed)
     links = links.union(to_hub).union(_confirmed(rest, sets, threshold))
     roots = base.materialize(graph.components(links), "roots")
     named = reps.join(roots, F.col("class") == F.col("node"), "left").select("class", "f1", "f2", "first", "copies", F.coalesce("root", "class").alias("root"))

@@ -8,8 +8,13 @@ on the histogram.  The driver only ever sees the histogram.  Pieces are then pla
 length, which needs no piece to know any other: rank -> pattern -> instance -> offset is arithmetic on a table of
 patterns of bounded size.
 
-Edge cases: null text counts as empty; an empty document is the single terminating id; repeated rows are separate
-documents; an empty table gives no rows; extra columns are ignored.
+Above ``N_GROUPS`` different lengths the program prices groups of adjacent lengths, rounded up to their largest; the
+patterns it gives are then filled with true lengths, the last one with the longest that fits, which takes up what the
+rounding left.  Grouping can cost sequences, never rows.
+
+Edge cases: null text counts as empty; an empty document is the single terminating id; a very long text is tokenised
+whole and cut into pieces; repeated rows are separate documents; a row without an id is one too, its pieces carry the
+null; an empty table gives no rows; extra columns are ignored.
 """
 
 from __future__ import annotations

@@ -3,11 +3,12 @@
 Method: a text is cut into words (runs of letters, of digits, of other signs).  Single words and pairs, and runs of up
 to three word shapes (case, kind and length class of a word), are hashed into ``DIM`` weights; a text is the unit
 vector of its damped counts, its score the logistic of a sparse dot product.  Weights come from per-coordinate
-FTRL-proximal updates over a bounded sample of labelled rows (``TRAIN_ROWS`` by hash of the id); scoring covers all.
+FTRL-proximal updates over a bounded sample of labelled rows (``TRAIN_ROWS`` by hash of the id), whose features, no
+more than ``DIM`` a row, are what the driver gets; scoring covers all.
 
-Edge cases: a null or empty text scores the bias alone; labels of null are ignored; a document labelled twice trains
-twice; with no labels all scores are 0.5; repeated rows each give their row; an empty table gives no rows; extra columns
-are ignored.
+Edge cases: a null or empty text scores the bias alone; a very long text is scored whole; labels of null are ignored; a
+document labelled twice trains twice; with no labels all scores are 0.5; repeated rows each give their row; an empty
+table gives no rows; extra columns are ignored (``accepted`` hands them on, whatever their names).
 """
 
 from __future__ import annotations
@@ -96,6 +97,7 @@ def train(docs: DataFrame, labels: DataFrame, max_rows: int = TRAIN_ROWS, epochs
     known = known.where(base.hash_fraction("doc_id") < fraction)  # about max_rows rows, so it may be broadcast
 
     def run(batches):
+        base.release()
         for b in batches:
             got = [features(t.as_py()) for t in b.column(2)]
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([x[0].astype(np.int32).tobytes() for x in got], pa.binary()), pa.array([x[1].astype(np.float32).tobytes() for x in got], pa.binary())], names=["doc_id", "quality", "at", "value"])
@@ -123,6 +125,7 @@ def score(docs: DataFrame, weights: np.ndarray, keep: list[str] | None = None) -
     place = names.index("text") if "text" in names else len(names)
 
     def run(batches):
+        base.release()
         w = sent.value
         for b in batches:
             out = []
@@ -135,6 +138,26 @@ def score(docs: DataFrame, weights: np.ndarray, keep: list[str] | None = None) -
     return docs.select(*names, *sent_text).mapInArrow(run, schema)
 
 
+def accepted(docs: DataFrame, weights: np.ndarray, least: float) -> DataFrame:
+    """The rows of ``docs`` whose text's score is ``least`` or more, with all their columns and no others."""
+    spark = docs.sparkSession
+    base.ship(spark)
+    sent = spark.sparkContext.broadcast(weights)
+    place, level = docs.columns.index("text"), np.log(least / (1 - least))
+
+    def run(batches):
+        base.release()
+        w = sent.value
+        for b in batches:
+            out = []
+            for t in b.column(place):
+                at, value = features(t.as_py())
+                out.append(float(w[at] @ value))
+            yield b.filter(pa.array(np.array(out, dtype=float) >= level))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The quality of every document."""
     docs = base.table(spark, sf_dir, "documents")

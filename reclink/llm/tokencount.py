@@ -8,8 +8,8 @@ back over a character.  Words' counts are kept in a bounded cache.
 The vocabulary's pieces with the word mark begin a word, those without continue one.  A word that has no such
 segmentation is one unknown token.
 
-Edge cases: null and empty texts count 0; white space counts nothing; repeated rows each give their row; an empty table
-gives no rows; extra columns are ignored.
+Edge cases: null and empty texts count 0; white space counts nothing; a very long text or word is counted whole, a word
+in one pass; repeated rows each give their row; an empty table gives no rows; extra columns are ignored.
 """
 
 from __future__ import annotations

@@ -7,7 +7,6 @@ stage's ``docs``; all but the last return the columns of ``documents``.
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from reclink.llm import base, langid, neardup, packing, quality, secrets
 
@@ -18,30 +17,47 @@ REJECT_LANGUAGE = 0.5
 
 
 def keep_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the quality classifier, trained on the given labels, accepts."""
-    weights = quality.train(docs, base.table(spark, sf_dir, "labels"))
-    return quality.score(docs, weights, docs.columns).where(F.col("score") >= REJECT_QUALITY).select(*docs.columns)
+    """Documents that the quality classifier, trained on the given labels, accepts; rows and columns as they are.
+
+    A null or empty text is judged by the classifier's bias alone; repeated rows are judged each; columns of any name
+    pass; an empty table gives no rows.
+    """
+    return quality.accepted(docs, quality.train(docs, base.table(spark, sf_dir, "labels")), REJECT_QUALITY)
 
 
 def keep_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents whose text has a language the model knows."""
-    out = langid.predict(docs, langid.train(docs), docs.columns)
-    return out.where((F.col("lang_pred") != "und") & (F.col("score") >= REJECT_LANGUAGE)).select(*docs.columns)
+    """Documents whose text has a language the model, trained on their ``lang``, knows; rows and columns as they are.
+
+    A null text, or one without a letter, goes; with no ``lang`` to learn from no language is known and all go; repeated
+    rows are judged each; columns of any name pass; an empty table gives no rows.
+    """
+    return langid.known(docs, langid.train(docs), REJECT_LANGUAGE)
 
 
 def drop_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near-duplicates: five-word shingles at a similarity of 0.8 or more."""
-    found = base.materialize(neardup.link(docs).where("kept").select("doc_id").distinct(), "kept")
-    return docs.join(found, "doc_id", "left_semi").select(*docs.columns)
+    """One document of each group of near-duplicates: five-word shingles at a similarity of 0.8 or more.
+
+    The smallest id stays.  Rows that repeat an id and a text are one; a row without an id stays unless it repeats
+    another or is linked to one with an id; null and blank texts are linked with nothing; columns of any name pass; an
+    empty table gives no rows.
+    """
+    return neardup.unique(docs)
 
 
 def mask_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """All documents, with live-looking secrets replaced by a mark."""
+    """All documents, with live-looking secrets replaced by a mark.
+
+    A null text stays null; repeated rows are masked alike; columns of any name pass; an empty table gives no rows.
+    """
     return secrets.redact(docs)
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """All documents as token pieces in sequences of at most 2,048."""
+    """All documents as token pieces in sequences of at most 2,048.
+
+    A null or empty text is its terminating id; longer documents are cut into pieces; repeated rows are documents of
+    their own; other columns do not pass; an empty table gives no rows.
+    """
     return packing.pack(docs)
 
 

@@ -954,6 +954,34 @@ def _(s, d):
     return longs(linkage.probabilistic(x, x, missing="none", strategy="shuffle", extra=F.col("l.id") < F.col("r.id")))
 
 
+#: Whole texts as filters: the words with the least hashes, in four words of bits.
+SKETCH_WORDS, SKETCH_WIDTH = 40, 62
+TEXT_SPEC = BloomSpec(tuple((f"t{k}", SKETCH_WIDTH) for k in range(4)))
+
+
+def text_filter_sql() -> str:
+    low = f"list_transform(list_sort(list_distinct(list_transform(list_distinct(string_split(x, ' ')), lambda w: cast('0x' || substr(md5(w), 1, 8) as bigint))))[1:{SKETCH_WORDS}], lambda h: h % {4 * SKETCH_WIDTH})"
+    word = lambda k: f"cast(coalesce(list_sum(list_transform(list_distinct(list_filter(low, lambda p: p // {SKETCH_WIDTH} = {k})), lambda p: cast(1 as bigint) << cast(p % {SKETCH_WIDTH} as integer))), 0) as bigint) as w_t{k}"
+    return f"(select id, block, {', '.join(map(word, range(4)))} from (select doc_id as id, lang as block, {low} as low from (select doc_id, lang, {D.std('text')} as x from documents) y) z)"
+
+
+def _sum_sql(form: str) -> str:
+    return " + ".join(f"cast(bit_count({form.format(w=w)}) as bigint)" for w in TEXT_SPEC.words)
+
+
+@add("document_links_whole", f"""select id_l, id_r, h, a, b, cast((20000 * h) // (a + b) as bigint) as score, {class_sql()} as class from (select l.id as id_l, r.id as id_r, {_sum_sql('l.{w} & r.{w}')} as h, {_sum_sql('l.{w}')} as a, {_sum_sql('r.{w}')} as b
+ from tx l join tx r on l.block = r.block and l.id < r.id) z where a + b > 0 and 20000 * h >= 9000 * (a + b)""", f"tx as materialized (select * from {text_filter_sql()} q)")
+def _(s, d):
+    """Near-copies by filters of whole texts, blocked on the language."""
+    docs = s.read.parquet(f"{d}/documents.parquet").select(F.col("doc_id").alias("id"), F.col("lang").alias("block"), F.array_distinct(F.split(standardize.text(F.col("text")), " ")).alias("ws"))
+    hashes = F.array_distinct(F.transform("ws", lambda w: F.conv(F.substring(F.md5(w), 1, 8), 16, 10).cast("long")))
+    low = docs.select("id", "block", F.transform(F.slice(F.array_sort(hashes), 1, SKETCH_WORDS), lambda h: F.pmod(h, F.lit(4 * SKETCH_WIDTH))).alias("low"))
+    bits = lambda k: F.aggregate("low", F.lit(0).cast("long"), lambda acc, p: F.when(F.floor(p / SKETCH_WIDTH) == k, acc.bitwiseOR(F.call_function("shiftleft", F.lit(1).cast("long"), F.pmod(p, F.lit(SKETCH_WIDTH)).cast("int")))).otherwise(acc))
+    rows = low.select("id", "block", *(bits(k).alias(w) for k, w in enumerate(TEXT_SPEC.words)), F.lit(15).alias("has"))
+    rows = shared.materialize(rows.withColumn("ones", similarity.ones([F.col(w) for w in TEXT_SPEC.words])), "text-filters")
+    return longs(linkage.probabilistic(rows, rows, TEXT_SPEC, missing="none", strategy="shuffle", extra=F.col("l.id") < F.col("r.id")))
+
+
 EMB_SPEC = BloomSpec((("lo", 32), ("hi", 32)))
 _EMB = "(select vec_id as id, " + ", ".join(f"cast(list_sum(list_transform(range({a}, {a + 32}), lambda i: case when embedding[i + 1] > 0 then cast(1 as bigint) << cast(i - {a} as integer) else cast(0 as bigint) end)) as bigint) as w_{n}" for n, a in (("lo", 0), ("hi", 32))) + " from embeddings)"
 

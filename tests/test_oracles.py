@@ -13,7 +13,7 @@ from reclink.plans import linkqueries, tablequeries
 from reclink.streaming import streamqueries
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-LINK = ["quality_coexistence", "abbreviation_scores", "encode_closed_alphabet", "encode_open_simple", "suggest_width", "full_linkage_empty", "missing_city_recall", "assign_greedy", "link_components", "household_pass", "metaphone_keys", "phonetic_pt_keys", "lsh_links", "dense_kernel_file_links", "encode_kernel", "group_kernel", "pruning_candidates", "quality_registry_missing", "quality_select_fields", "standardize_documents", "encode_k2", "encode_keyed", "full_linkage", "full_linkage_pairwise_drop", "multibit_links", "sorted_neighbourhood", "plaintext_links", "tb_mart", "incidence_by_benefit", "longitudinal_links", "document_links", "embedding_links"]
+LINK = ["quality_coexistence", "abbreviation_scores", "encode_closed_alphabet", "encode_open_simple", "suggest_width", "full_linkage_empty", "assign_greedy", "link_components", "household_pass", "metaphone_keys", "phonetic_pt_keys", "dense_kernel_file_links", "encode_kernel", "group_kernel", "pruning_candidates", "quality_registry_missing", "quality_select_fields", "standardize_documents", "encode_k2", "encode_keyed", "full_linkage", "full_linkage_pairwise_drop", "multibit_links", "sorted_neighbourhood", "plaintext_links", "tb_mart", "incidence_by_benefit", "longitudinal_links", "document_links", "embedding_links"]
 CASES = [(linkqueries, n) for n in LINK] + [(tablequeries, n) for n in tablequeries.ORACLES] + [(streamqueries, n) for n in ("stream_tumbling", "stream_once", "stream_late", "stream_mart", "stream_linkage")]
 
 

@@ -49,7 +49,9 @@ def _missing(d: Dialect, column: str, value: str, per_mille: int, key: str, tag:
 
 
 def steps(d: Dialect) -> list[tuple[str, str]]:
-    """(name, select) of pool, person, registry, payments, admissions, admitted and what they are made from, in order."""
+    """(name, select) of pool, person, registry, payments, admissions, admitted and what they are made from, in order.
+
+    Names are drawn from the words of the first 200 documents: a pool of names, not data that any method works on."""
     s = d.string
     drawn = lambda src: "select *, " + ", ".join(f"{d.h(t, c)} % (select count(*) from pool) as i{j}" for j, (t, c) in enumerate((("g1", "k"), ("g2", "k"), ("f1", "h"), ("f2", "h")))) + f" from {src}"
     person = lambda: f"""

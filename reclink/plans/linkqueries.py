@@ -874,6 +874,22 @@ def _(s, d):
     return prune.candidates(registry(s, d), admitted(s, d), SPEC)
 
 
+@add("flat_file", "select cast(person_id as varchar) as id, name, birth from registry")
+def _(s, d):
+    """The registry as ';'-separated lines without a header, written and read back by position."""
+    path = shared.new_path(s, "flat")
+    flat.write_flat(fixtures.build(s, d, "registry").select("person_id", "name", "birth"), path)
+    return flat.read_flat(s, path, ["id", "name", "birth"]).where("_corrupt is null").drop("_corrupt")
+
+
+@add("pairs_written", f"select id_l, id_r, score, class from {pairs_sql(on=OWN)} p", BOTH)
+def _(s, d):
+    """Links written by class and read back."""
+    path = shared.new_path(s, "pairs")
+    sinks.write_pairs(full_linkage(s, d), path)
+    return s.read.parquet(path).select("id_l", "id_r", "score", "class")
+
+
 @add("row_map_links", f"select id_l, id_r from {pairs_sql()} p", sample_ctes(0))
 def _(s, d):
     return baselines.row_map(*sample(s, d, 0))
@@ -948,6 +964,7 @@ def doc_sql(name: str) -> str:
 
 @add("document_links", f"select * from {pairs_sql('dx', 'dx', 'l.block = r.block and l.id < r.id')} p", doc_sql("dx"))
 def _(s, d):
+    """Near-copies by their first 40 characters, their length and source; ``document_links_whole`` takes whole texts."""
     docs = s.read.parquet(f"{d}/documents.parquet")
     rows = docs.select(F.col("doc_id").alias("id"), F.col("lang").alias("block"), F.lit(7).alias("known"), standardize.text(F.substring("text", 1, 40)).alias("name"), F.lpad(F.col("n_chars").cast("string"), 8, "0").alias("birth"), standardize.text(F.col("source")).alias("city"))
     x = encoded(rows)

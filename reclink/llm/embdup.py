@@ -29,6 +29,8 @@ from pyspark.sql import functions as F
 from . import base, graph, vectors
 
 BLOCK, LEAF, GRID_DIMS = 4096, 512, 8
+#: Rows of blocks that a task keeps ready between the pairs of blocks it joins.
+KEPT_ROWS = 40_000
 #: Leading axes on which rows of short intervals are held apart before their whole products are taken.
 LEAD = 16
 NEAR = 1e-9
@@ -48,25 +50,23 @@ def _apart(a: np.ndarray, b: np.ndarray) -> float:
     return float(gap @ gap)
 
 
-def _bound(x: np.ndarray) -> np.ndarray:
-    """Rows whose dot products are never below those of ``x``: the leading components and the length of the rest."""
-    rest = np.sqrt((x[:, LEAD:] ** 2).sum(axis=1, keepdims=True))
-    return np.ascontiguousarray(np.concatenate([x[:, :LEAD], rest], axis=1), dtype=np.float32)
+class Side:
+    """Unit rows in grid order with what a join asks of them: boxes of intervals, each made once, and bounds."""
 
+    def __init__(self, x: np.ndarray):
+        self.x = x
+        rest = np.sqrt((x[:, LEAD:] ** 2).sum(axis=1, keepdims=True))
+        #: Rows whose dot products are never below those of x: the leading components and the length of the rest.
+        self.most = np.ascontiguousarray(np.concatenate([x[:, :LEAD], rest], axis=1), dtype=np.float32)
+        self.boxes: dict[tuple[int, int], np.ndarray] = {}
 
-def _boxes(x: np.ndarray):
-    """Boxes of intervals of rows, each made once."""
-    made: dict[tuple[int, int], np.ndarray] = {}
+    def box(self, lo: int, hi: int) -> np.ndarray:
+        if (lo, hi) not in self.boxes:
+            self.boxes[lo, hi] = np.stack([self.x[lo:hi].min(axis=0), self.x[lo:hi].max(axis=0)])
+        return self.boxes[lo, hi]
 
-    def box(lo: int, hi: int) -> np.ndarray:
-        if (lo, hi) not in made:
-            made[lo, hi] = np.stack([x[lo:hi].min(axis=0), x[lo:hi].max(axis=0)])
-        return made[lo, hi]
 
-    return box
-
-
-def ego_join(x: np.ndarray, y: np.ndarray | None, cut: float, exact: Callable[[int, int], float] | None = None, seen: list[int] | None = None):
+def ego_join(x: np.ndarray | Side, y: np.ndarray | Side | None, cut: float, exact: Callable[[int, int], float] | None = None, seen: list[int] | None = None):
     """Index pairs of unit rows with a dot product of ``cut`` or more, as arrays per leaf; ``y`` None joins x with itself.
 
     Yields (rows of x, rows of y, matrix of matches).  Rows are in grid order, so halves of an interval are compact.  In
@@ -76,19 +76,19 @@ def ego_join(x: np.ndarray, y: np.ndarray | None, cut: float, exact: Callable[[i
     """
     eps2 = (2 - 2 * cut) * (1 + 1e-9) + 1e-12
     own = y is None
-    y = x if own else y
+    one = x if isinstance(x, Side) else Side(x)
+    two = one if own else y if isinstance(y, Side) else Side(y)
+    x, y = one.x, two.x
     exact = exact or (lambda i, j: math.fsum(x[i] * y[j]))
-    box_x, most_x = _boxes(x), _bound(x)
-    box_y, most_y = (box_x, most_x) if own else (_boxes(y), _bound(y))
     stack = [((0, len(x)), (0, len(y)))] if len(x) and len(y) else []
     while stack:
         (a, b), (c, d) = stack.pop()
         if own and d <= a:
             continue
-        if (a, b) != (c, d) and _apart(box_x(a, b), box_y(c, d)) > eps2:
+        if (a, b) != (c, d) and _apart(one.box(a, b), two.box(c, d)) > eps2:
             continue
         if b - a <= LEAF and d - c <= LEAF:
-            may = most_x[a:b] @ most_y[c:d].T >= cut - 1e-5
+            may = one.most[a:b] @ two.most[c:d].T >= cut - 1e-5
             if own and a == c:
                 may = np.triu(may, 1)
             i, j = a + np.flatnonzero(may.any(axis=1)), c + np.flatnonzero(may.any(axis=0))
@@ -202,14 +202,22 @@ def links(classes: DataFrame, cut: float, d: int, block: int = BLOCK) -> DataFra
     both = met.join(side("a"), "a").join(side("b"), "b").select("a", "b", *(f"{c}_{s}" for s in "ab" for c in ("names", "sizes", "x")))
 
     def join(batches):
+        kept: dict[int, tuple] = {}  # blocks met last, up to ``KEPT_ROWS`` rows
+
+        def block(number: int, names: bytes, sizes: bytes, x: bytes) -> tuple:
+            got = kept.pop(number, None)
+            if got is None:
+                given = np.frombuffer(x, dtype="<f8").reshape(-1, d)
+                got = np.frombuffer(names, dtype=np.int64), np.frombuffer(sizes, dtype=np.int64), given, Side(vectors.unit(given) @ axes.value)
+                while kept and sum(len(k[0]) for k in kept.values()) + len(given) > KEPT_ROWS:
+                    del kept[next(iter(kept))]
+            kept[number] = got
+            return got
+
         for b in batches:
             for r in b.to_pylist():
-                names, sizes, given, rows = [], [], [], []
-                for s in "ab":
-                    names.append(np.frombuffer(r[f"names_{s}"], dtype=np.int64))
-                    sizes.append(np.frombuffer(r[f"sizes_{s}"], dtype=np.int64))
-                    given.append(np.frombuffer(r[f"x_{s}"], dtype="<f8").reshape(-1, d))
-                    rows.append(vectors.unit(given[-1]) @ axes.value)
+                sides = [block(r[s], r[f"names_{s}"], r[f"sizes_{s}"], r[f"x_{s}"]) for s in "ab"]
+                names, sizes, given, rows = zip(*sides)
                 own = r["a"] == r["b"]
                 total = [np.zeros(len(x), dtype=np.int64) for x in sizes]
                 if own:
@@ -227,7 +235,8 @@ def links(classes: DataFrame, cut: float, d: int, block: int = BLOCK) -> DataFra
                     u.append(names[k][some])
                     v += [None] * int(some.sum())
                     w.append(total[k][some])
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(u)), pa.array(v, pa.int64()), pa.array(np.concatenate(w))], names=["u", "v", "w"])
+                if len(v):
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(u)), pa.array(v, pa.int64()), pa.array(np.concatenate(w))], names=["u", "v", "w"])
 
     return both.mapInArrow(join, "u long, v long, w long")
 

@@ -169,7 +169,8 @@ def links(classes: DataFrame, cut: float, d: int, block: int = BLOCK) -> DataFra
 
     placed = classes.select("class", "n", "embedding").mapInArrow(place, "class long, n long, embedding array<double>, cell binary, y0 double")
     n_blocks = max(1, -(-classes.count() // block))
-    ordered = placed.repartitionByRange(n_blocks, "cell", "y0", "class").sortWithinPartitions("cell", "y0", "class")
+    # as many blocks as the rows need, into however many partitions a session deals ranges
+    ordered = placed.repartitionByRange(n_blocks, "cell", "y0", "class").coalesce(n_blocks).sortWithinPartitions("cell", "y0", "class")
 
     def bundle(batches):
         from pyspark import TaskContext

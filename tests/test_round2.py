@@ -3,7 +3,10 @@
 from __future__ import annotations
 
 import duckdb
+import numpy as np
+import pytest
 
+from reclink.operators import kernel
 from reclink.plans import tablequeries
 
 
@@ -23,3 +26,40 @@ def test_scalar_arrays_rounds_float_products(spark, tmp_path):
     got = tablequeries.QUERIES["scalar_arrays"](spark, str(tmp_path))
     assert got.where("vec_id = 1").first().s == 31
     against_sql(got, con, tablequeries.ORACLES["scalar_arrays"])
+
+
+def random_words(rng, n: int) -> list[np.ndarray]:
+    """Words of 50, 40 and 20 bits, about as full as filters are."""
+    return [((rng.random((n, w)) < p).astype(np.int64) << np.arange(w)).sum(1) for w, p in ((50, 0.6), (40, 0.33), (20, 0.4))]
+
+
+@pytest.mark.parametrize("lo", [7000, 9000])
+def test_kernel_finds_all_pairs(lo):
+    rng = np.random.default_rng(1)
+    left, right = random_words(rng, 700), random_words(rng, 5000)
+    for x, y in zip(left, right):
+        y[:300] = x[:300] ^ (1 << 3)
+        x[0] = y[0] = y[1] = 0  # no bits at all
+    h = sum(np.bitwise_count(x[:, None] & y[None, :]).astype(np.int64) for x, y in zip(left, right))
+    a, b = (sum(np.bitwise_count(w).astype(np.int64) for w in side) for side in (left, right))
+    total = a[:, None] + b[None, :]
+    i, j = np.nonzero((20000 * h >= lo * total) & (total > 0))
+    want = sorted(zip(i, j, h[i, j], a[i], b[j]))
+    assert len(want) >= 250
+    sides = [kernel.Side(np.arange(len(s[0])), kernel.pack(s, (50, 40, 20))) for s in (left, right)]
+    got = [row for part in kernel.pairs(*sides, lo) for row in zip(*part)]
+    assert sorted(got) == want
+
+
+def test_dense_kernel_holds_no_whole_side(spark):
+    """512 rows against 100,000 once took 400 MB for each array of pairs."""
+    import tracemalloc
+
+    rng = np.random.default_rng(2)
+    sides = [kernel.Side(np.arange(n), kernel.pack(random_words(rng, n), (50, 40, 20))) for n in (64, 100_000)]
+    tracemalloc.start()
+    for _ in kernel.pairs(*sides, 9000):
+        pass
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 20_000_000

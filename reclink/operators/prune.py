@@ -21,8 +21,12 @@ SPLIT_ROWS = 20_000
 def length_band(left: DataFrame, right: DataFrame, lo: int, cond: Column) -> DataFrame:
     """Join of rows (id, ones, ...) whose bit counts allow a score of ``lo``, under ``cond``: each right row stands once
     for every count that a partner may have, so the band is an equality.  Counts are few, so they are dealt into parts."""
-    partners = F.explode(F.sequence(F.ceil(F.col("ones") * lo / (20000 - lo)).cast("int"), F.floor(F.col("ones") * (20000 - lo) / lo).cast("int")))
-    return linkage.salted(left.withColumn("block", F.col("ones")), right.withColumn("block", partners), cond)
+    return linkage.salted(left.withColumn("block", F.col("ones")), right.withColumn("block", _partners(lo)), cond)
+
+
+def _partners(lo: int) -> Column:
+    """The counts of bits that a partner may have, one row each."""
+    return F.explode(F.sequence(F.ceil(F.col("ones") * lo / (20000 - lo)).cast("int"), F.floor(F.col("ones") * (20000 - lo) / lo).cast("int")))
 
 
 def fields_bound(spec: BloomSpec, lo: int) -> Column:
@@ -86,11 +90,20 @@ def by_length(left: DataFrame, right: DataFrame, spec: BloomSpec = BloomSpec(),
 
 
 def candidates(left: DataFrame, right: DataFrame, spec: BloomSpec = BloomSpec(), lo: int = decision.LOW) -> DataFrame:
-    """way, candidates: pairs left to compare without bounds, by bit counts, and by bit counts and fields."""
-    n = lambda df, way: df.agg(F.count("*").alias("candidates")).select(F.lit(way).alias("way"), "candidates")
+    """way, candidates: pairs left to compare without bounds, by bit counts, and by bit counts and fields.
+
+    The bounds see counts of bits only, so rows of equal counts are one row with their number, and no pair of rows is made.
+    """
+    counts = [f"c_{f}" for f, _ in spec.fields]
+    number = lambda d, n: d.groupBy("ones", *(F.bit_count(w).alias(c) for c, w in zip(counts, spec.words))).agg(F.count("*").alias(n))
     every = left.agg(F.count("*").alias("m")).crossJoin(right.agg(F.count("*").alias("n"))).select(F.lit("exhaustive").alias("way"), (F.col("m") * F.col("n")).alias("candidates"))
-    band = lambda cond: length_band(left, right, lo, cond)
-    return every.unionByName(n(band(F.lit(True)), "length")).unionByName(n(band(fields_bound(spec, lo)), "fields"))
+    l, r = number(left, "m").withColumn("band", F.col("ones")).alias("l"), number(right, "n").withColumn("band", _partners(lo)).alias("r")
+    most = sum((F.least(f"l.{c}", f"r.{c}") for c in counts), F.lit(0))
+    ways = F.array(F.struct(F.lit("length").alias("way"), F.lit(True).alias("ok")), F.struct(F.lit("fields").alias("way"), (20000 * most >= lo * (F.col("l.ones") + F.col("r.ones"))).alias("ok")))
+    met = l.join(r, F.col("l.band") == F.col("r.band")).select((F.col("m") * F.col("n")).alias("pairs"), F.explode(ways).alias("x"))
+    told = met.groupBy("x.way").agg(F.coalesce(F.sum(F.when(F.col("x.ok"), F.col("pairs"))), F.lit(0)).alias("candidates"))
+    named = left.sparkSession.range(2).select(F.when(F.col("id") == 0, "length").otherwise("fields").alias("way"))
+    return every.unionByName(named.join(told, "way", "left").select("way", F.coalesce("candidates", F.lit(0)).alias("candidates")))
 
 
 def set_positions(spec: BloomSpec) -> Column:

@@ -6,7 +6,7 @@ import duckdb
 import numpy as np
 import pytest
 
-from reclink.operators import kernel
+from reclink.operators import kernel, linkage, prune
 from reclink.plans import tablequeries
 
 
@@ -63,3 +63,23 @@ def test_dense_kernel_holds_no_whole_side(spark):
     peak = tracemalloc.get_traced_memory()[1]
     tracemalloc.stop()
     assert peak < 20_000_000
+
+
+def as_rows(spark, words: list[np.ndarray], first: int = 0):
+    ones = sum(np.bitwise_count(w).astype(np.int64) for w in words)
+    rows = zip(range(first, first + len(ones)), *(w.tolist() for w in words), ones.tolist())
+    return spark.createDataFrame(list(rows), "id long, w_name long, w_birth long, w_city long, ones int").selectExpr("*", "cast(null as string) as block", "7 as has")
+
+
+def test_candidates_are_counted_without_pairs(spark, monkeypatch):
+    rng = np.random.default_rng(3)
+    left, right = random_words(rng, 500), random_words(rng, 400)
+    a, b = (sum(np.bitwise_count(w).astype(np.int64) for w in s) for s in (left, right))
+    band = (a[:, None] * 9000 <= b[None, :] * 11000) & (b[None, :] * 9000 <= a[:, None] * 11000)
+    most = sum(np.minimum(np.bitwise_count(x)[:, None], np.bitwise_count(y)[None, :]).astype(np.int64) for x, y in zip(left, right))
+    fields = band & (20000 * most >= 9000 * (a[:, None] + b[None, :]))
+    monkeypatch.setattr(linkage, "salted", None)  # what joined the rows themselves
+    got = {r.way: r.candidates for r in prune.candidates(as_rows(spark, left), as_rows(spark, right)).collect()}
+    assert got == {"exhaustive": 200_000, "length": band.sum(), "fields": fields.sum()}
+    none = {r.way: r.candidates for r in prune.candidates(as_rows(spark, left), as_rows(spark, right).where("id < 0")).collect()}
+    assert none == {"exhaustive": 0, "length": 0, "fields": 0}

@@ -7,7 +7,8 @@ import numpy as np
 import pytest
 
 from reclink.operators import kernel, linkage, prune
-from reclink.plans import tablequeries
+from reclink.plans import linkqueries, tablequeries
+from reclink.streaming import streamqueries
 
 
 def against_sql(df, con, sql: str) -> None:
@@ -83,3 +84,17 @@ def test_candidates_are_counted_without_pairs(spark, monkeypatch):
     assert got == {"exhaustive": 200_000, "length": band.sum(), "fields": fields.sum()}
     none = {r.way: r.candidates for r in prune.candidates(as_rows(spark, left), as_rows(spark, right).where("id < 0")).collect()}
     assert none == {"exhaustive": 0, "length": 0, "fields": 0}
+
+
+@pytest.mark.parametrize("name", ["quality_coexistence", "abbreviation_scores", "suggest_width"])
+def test_query_reads_given_tables(spark, tiny, name):
+    assert linkqueries.QUERIES[name](spark, tiny)._jdf.queryExecution().optimizedPlan().collectLeaves().mkString(",").count("InMemoryRelation") > 0
+
+
+@pytest.mark.parametrize("name", ["stream_sessions", "stream_once", "stream_state"])
+def test_streams_leave_no_rows_with_the_driver(spark, tiny, name):
+    got = streamqueries.QUERIES[name](spark, tiny)
+    assert got.inputFiles()  # files, not a table in the driver's memory
+    con = duckdb.connect()
+    con.execute(f"create view events as select * from '{tiny}/events.parquet'")
+    against_sql(got, con, streamqueries.ORACLES[name])

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -35,7 +34,7 @@ def _events(s: SparkSession, d: str) -> DataFrame:
 
 
 def _run(df: DataFrame, mode: str = "append") -> DataFrame:
-    out = linkstream.run_to_memory(df, "stream_" + uuid.uuid4().hex[:12], shared.new_path(df.sparkSession, "stream"), mode)
+    out = linkstream.run_to_table(df, shared.new_path(df.sparkSession, "streamed"), shared.new_path(df.sparkSession, "stream"), mode)
     return out.withColumns({c: F.col(c).cast("timestamp_ntz") for c, t in out.dtypes if t == "timestamp"})
 
 

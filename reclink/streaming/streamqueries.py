@@ -55,7 +55,7 @@ def _(s, d):
 
 @add("stream_once", "select distinct event_id from events")
 def _(s, d):
-    e = _events(s, d)
+    e = _events(s, d).select("event_id", "ts")  # nothing else is shuffled, kept or written
     return _run(linkstream.once(e.unionByName(e))).select("event_id")
 
 

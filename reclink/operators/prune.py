@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from reclink.functions import decision, similarity
 from reclink.functions.bloom import BloomSpec
 
-from . import linkage
+from . import kernel, linkage
 
 MAX_DEPTH = 12
 #: Rows that frequencies of bits are taken from.  They decide what is fast, never what is found.
@@ -119,15 +119,15 @@ def by_prefix(left: DataFrame, right: DataFrame, spec: BloomSpec = BloomSpec(),
     """The pairs of an exhaustive comparison, through shared positions in the prefixes of both sides' position lists.
 
     A record with a bits needs at least ``a * t / (2 - t)`` of them in common with any partner, so two partners share a
-    position among the first ``a - that + 1`` of one common order: the rarest first.  The cut stands in the join.
+    position among the first ``a - that + 1`` of one common order: the rarest first.  Ids are longs and each row's own.
     """
     need = F.ceil(F.col("ones") * lo / (20000 - lo))
     rank = _rarity(left, spec)
     head = F.slice(F.array_sort(F.transform(set_positions(spec), lambda p: F.element_at(rank, p + 1))), F.lit(1), F.greatest(F.lit(1), (F.col("ones") - need + 1)).cast("int"))
-    spread = lambda d: d.withColumn("head", head).withColumn("block", F.explode("head"))
-    # a pair that shares several of them counts where it shares the rarest
-    first = F.array_min(F.array_intersect("l.head", "r.head")) == F.col("l.block")
-    return _pairs(linkage.salted(spread(left), spread(right), _cut(spec, lo) & first), spec, lo, hi)
+    spread = lambda d: d.select("id", *spec.words, F.explode(head).alias("block"))
+    # rows that share a position meet in the array kernel; a pair that shares several of them counts once
+    met = kernel.by_cells(spread(left), spread(right), spec.words, [w for _, w in spec.fields], lo, True).distinct()
+    return linkage.classed(met.select("id_l", "id_r", *(F.col(c).cast("int").alias(c) for c in "hab")), lo, hi)
 
 
 def _rarity(side: DataFrame, spec: BloomSpec) -> Column:

@@ -6,7 +6,7 @@ import duckdb
 import numpy as np
 import pytest
 
-from reclink.operators import kernel, linkage, prune
+from reclink.operators import baselines, kernel, linkage, prune
 from reclink.plans import linkqueries, tablequeries
 from reclink.streaming import streamqueries
 
@@ -98,3 +98,46 @@ def test_streams_leave_no_rows_with_the_driver(spark, tiny, name):
     con = duckdb.connect()
     con.execute(f"create view events as select * from '{tiny}/events.parquet'")
     against_sql(got, con, streamqueries.ORACLES[name])
+
+
+def test_kernel_serves_wildcard_linkage(spark, tiny, monkeypatch):
+    """Each policy, by cells of a few rows, gives what the broadcast join does; no grid of joins is made."""
+    l, r = linkqueries.registry(spark, tiny).persist(), linkqueries.admitted(spark, tiny).persist()
+    monkeypatch.setattr(linkage, "grid", None)
+    monkeypatch.setattr(kernel, "CELL_ROWS", 60)
+    for policy in ("default", "empty", "pairwise_drop"):
+        run = lambda **kw: sorted(map(tuple, linkage.probabilistic(l, r, missing="wildcard", policy=policy, lo=8000, **kw).collect()))  # noqa: E731, B023
+        want = run(strategy="broadcast")
+        assert want and run(strategy="shuffle") == want
+        with monkeypatch.context() as m:
+            m.setattr(linkage, "KERNEL_PRODUCT", 0)
+            assert run() == want
+
+
+def test_prefixes_meet_in_the_kernel(spark, tiny, monkeypatch):
+    l, r = linkqueries.registry(spark, tiny).persist(), linkqueries.admitted(spark, tiny).persist()
+    want = sorted(map(tuple, baselines.exhaustive(l, r).collect()))
+    monkeypatch.setattr(linkage, "salted", None)  # what joined rows on positions
+    monkeypatch.setattr(kernel, "CELL_ROWS", 60)
+    assert sorted(map(tuple, prune.by_prefix(l, r).collect())) == want
+
+
+def test_plaintext_intersects_grams_of_near_pairs_only(spark):
+    """Of 3000 times 3000 pairs of one block, grams are intersected for the few that signatures leave."""
+    rng = np.random.default_rng(4)
+    name = lambda i: "".join(rng.choice(list("ABCDEFGHIJKLMNOPQRSTUVWXYZ"), 24))  # noqa: E731, ARG005
+    names = [name(i) for i in range(3000)]
+    left = spark.createDataFrame([(i, n, "19700101", "X") for i, n in enumerate(names)] + [(9000, "", "", "X"), (9001, names[0], "19700101", None)], "id long, name string, birth string, city string")
+    right = spark.createDataFrame([(i, n[:-1] + "?", "19700101", "X") for i, n in enumerate(names)] + [(9000, "", "", "X")], "id long, name string, birth string, city string")
+    found = baselines.plaintext(left, right, ["name", "birth"])
+    assert {(r.id_l, r.id_r) for r in found.collect()} == {(i, i) for i in range(3000)}
+    plan = found._jdf.queryExecution().optimizedPlan().toString()
+    assert "FlatMapCoGroupsInArrow" in plan
+
+
+def test_greedy_deletes_what_it_no_longer_reads(spark, monkeypatch):
+    chain = [(i + d, i, 500 - 2 * i - d) for i in range(12) for d in (0, 1)]
+    p, gone = spark.createDataFrame(chain, "id_l long, id_r long, score long"), []
+    monkeypatch.setattr(linkage.shared, "discard", lambda df, real=linkage.shared.discard: (gone.append(df), real(df)))
+    assert linkage.assign(p, "greedy").count() == 12
+    assert len(gone) >= 6

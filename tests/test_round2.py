@@ -141,3 +141,30 @@ def test_greedy_deletes_what_it_no_longer_reads(spark, monkeypatch):
     monkeypatch.setattr(linkage.shared, "discard", lambda df, real=linkage.shared.discard: (gone.append(df), real(df)))
     assert linkage.assign(p, "greedy").count() == 12
     assert len(gone) >= 6
+
+
+@pytest.mark.parametrize("most", [linkage.BROADCAST_ROWS, 10])
+def test_block_by_block_has_all_pairs_in_runs(spark, monkeypatch, most):
+    """Rows of mixed blocks, as ``dice_variants`` once wrote them, take half as many bytes again in a file."""
+    from pyspark.sql import functions as F
+
+    monkeypatch.setattr(linkage, "BROADCAST_ROWS", most)
+    monkeypatch.setattr(linkage, "BLOCK_PAIRS", 1000)
+    side = lambda n: spark.range(n).select("id", F.when(F.col("id") % 7 > 0, (F.col("id") % 7).cast("string")).alias("block")).repartition(3)
+    rows = linkage.block_by_block(side(210), side(91)).select(F.spark_partition_id().alias("p"), F.col("l.id").alias("i"), F.col("r.id").alias("j"), F.col("l.block").alias("b")).collect()
+    assert sorted((r.i, r.j) for r in rows) == sorted((i, j) for i in range(210) for j in range(91) if i % 7 == j % 7 > 0)
+    if most > 91:
+        parts = {r.p for r in rows}
+        assert len(parts) > 2 and len({(r.p, r.b) for r in rows}) < len(parts) + 6  # adjacent parts share a block at most
+        runs = [(r.p, r.i) for r in rows]
+        assert sum(x != y for x, y in zip(runs, runs[1:])) + 1 == 180
+        assert max(sum(r.p == p for r in rows) for p in parts) < 2000
+
+
+def test_dice_variants_equal_sql(spark, tiny):
+    con = duckdb.connect()
+    for t in ("customer", "nation", "orders", "events", "documents"):
+        con.execute(f"create view {t} as select * from '{tiny}/{t}.parquet'")
+    got = linkqueries.QUERIES["dice_variants"](spark, tiny)
+    assert "round(" not in got._jdf.queryExecution().optimizedPlan().toString()  # a decimal number of each value
+    against_sql(got, con, linkqueries.ORACLES["dice_variants"])

@@ -168,3 +168,31 @@ def test_dice_variants_equal_sql(spark, tiny):
     got = linkqueries.QUERIES["dice_variants"](spark, tiny)
     assert "round(" not in got._jdf.queryExecution().optimizedPlan().toString()  # a decimal number of each value
     against_sql(got, con, linkqueries.ORACLES["dice_variants"])
+
+
+@pytest.mark.parametrize("lo", [7000, 9000])
+def test_rows_of_one_last_word_are_compared_with_few(monkeypatch, lo):
+    """Files of bit lines were compared in full, although most left rows have the default city and few births."""
+    rng = np.random.default_rng(3)
+    left, right = random_words(rng, 1200), random_words(rng, 3000)
+    for w in (1, 2):
+        left[w][:1000] = left[w][np.arange(1000) % 40]
+    right[0][:400] = left[0][:400] ^ 1
+    for w in (1, 2):
+        right[w][:300] = left[w][:300]
+    left[0][1100] = left[1][1100] = left[2][1100] = 0  # no bits at all
+    sides = [kernel.Side(np.arange(len(s[0])), kernel.pack(s, (50, 40, 20))) for s in (left, right)]
+    rows = lambda found: sorted(row for part in found for row in zip(*part))
+    want, whole, met = rows(kernel.pairs(*sides, lo)), kernel.pairs, []
+    assert len(want) >= 300
+
+    def counted(l, r, lo):
+        met.append(len(l.ids) * len(r.ids))
+        return whole(l, r, lo)
+
+    monkeypatch.setattr(kernel, "pairs", counted)
+    assert rows(kernel.pairs_by_word(*sides, lo)) == want
+    assert rows(kernel.pairs_by_word(sides[0].take(np.arange(0)), sides[1], lo)) == []
+    assert rows(kernel.pairs_by_word(sides[0], sides[1].take(np.arange(0)), lo)) == []
+    if lo == 9000:
+        assert sum(met) < 0.5 * 1200 * 3000
